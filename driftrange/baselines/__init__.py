@@ -1,0 +1 @@
+"""See the package modules."""
