@@ -26,7 +26,7 @@ from . import textkit as tk
 _WHITE_SPACE = "".join(map(chr, [*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 _ODD = re.compile("[\x1c-\x1f]")
 _SPLIT = re.compile(f"[^{_WHITE_SPACE}]+")
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 1_600_000
 
 
 def tokenizer_json(path: str | None = None) -> str:
@@ -76,6 +76,18 @@ def gather(flat: np.ndarray, begins: np.ndarray, at: np.ndarray) -> tuple[np.nda
     return flat[np.repeat(begins[at] - (ends - lengths), lengths) + np.arange(ends[-1])], ends
 
 
+class _Numbers(dict):
+    """Numbers words as they come; ``new`` has those that are not encoded yet."""
+
+    def __init__(self):
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        self[word] = number = len(self)
+        self.new.append(word)
+        return number
+
+
 class Encoder:
     """Ids of whole texts with a bounded cache of words, for operators that only need ids at hand."""
 
@@ -84,7 +96,7 @@ class Encoder:
         self.clear()
 
     def clear(self) -> None:
-        self.at, self.flat, self.begins, self.n, self.used = {}, np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0, 0
+        self.at, self.flat, self.begins, self.n, self.used = _Numbers(), np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0, 0
 
     def _add(self, words: list[str]) -> None:
         lengths, ids = encode_words(self.tokenizer, words)
@@ -94,7 +106,6 @@ class Encoder:
             self.begins = np.concatenate([self.begins, np.zeros_like(self.begins)])
         self.flat[self.used : self.used + len(ids)] = ids
         self.begins[self.n + 1 : self.n + len(words) + 1] = self.used + np.cumsum(lengths)
-        self.at.update(zip(words, range(self.n, self.n + len(words)), strict=True))
         self.n, self.used = self.n + len(words), self.used + len(ids)
 
     def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
@@ -107,9 +118,11 @@ class Encoder:
                 found = split(text)
                 counts[i] = len(found)
                 words += found
-        if new := [w for w in dict.fromkeys(words) if w not in self.at]:
-            self._add(new)
-        ids, ends = gather(self.flat, self.begins, np.fromiter(map(self.at.__getitem__, words), np.int64, len(words)))
+        at = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
+        if self.at.new:
+            self._add(self.at.new)
+            self.at.new = []
+        ids, ends = gather(self.flat, self.begins, at)
         return ids, np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
 
 
