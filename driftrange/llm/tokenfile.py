@@ -34,11 +34,20 @@ _LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3).astype(np.u
 
 def encode_segment(doc_ids: list, sizes: np.ndarray, ids: np.ndarray) -> bytes:
     """doc_ids may hold None."""
-    table, inverse, counts = np.unique(ids, return_inverse=True, return_counts=True)
-    order = np.argsort(-counts, kind="stable")
-    rank = np.empty(len(table), np.uint32)
-    rank[order] = np.arange(len(table), dtype=np.uint32)
-    ranks = rank[inverse]
+    if len(ids) and int(ids.max()) < 1 << 22:
+        # a count for every possible id is cheaper than a sort
+        counts = np.bincount(ids)
+        table = np.flatnonzero(counts)
+        order = np.argsort(-counts[table], kind="stable")
+        rank = np.empty(len(counts), np.uint32)
+        rank[table[order]] = np.arange(len(table), dtype=np.uint32)
+        ranks = rank[ids]
+    else:
+        table, inverse, counts = np.unique(ids, return_inverse=True, return_counts=True)
+        order = np.argsort(-counts, kind="stable")
+        rank = np.empty(len(table), np.uint32)
+        rank[order] = np.arange(len(table), dtype=np.uint32)
+        ranks = rank[inverse]
     lengths = np.ones(len(ranks), np.uint8)
     for bits in (8, 16, 24):
         lengths += ranks >= (1 << bits)
@@ -112,17 +121,18 @@ def ordered(docs):
 
 
 def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: str | None = None):
-    """Encode every whole text and write segments: (part, segment, n_docs, n_ids, body). Returns what was written."""
+    """Encode every whole text and write segments: (part, segment, before, n_docs, n_ids, body), where before counts the
+    part's ids in earlier segments. Returns what was written."""
     json_text = json_text or bpe.tokenizer_json()
 
     def run(batches):
-        encoder, names, parts, sizes, held, segment = bpe.encoder(json_text), [], [], [], 0, 0
+        encoder, names, parts, sizes, held, segment, before = bpe.encoder(json_text), [], [], [], 0, 0, 0
         part = None
 
         def flush():
-            nonlocal names, parts, sizes, held, segment
-            out = pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "segment": pa.array([segment], pa.int64()), "n_docs": pa.array([len(names)], pa.int64()), "n_ids": pa.array([held], pa.int64()), "body": pa.array([encode_segment(names, np.array(sizes), np.concatenate(parts))], pa.binary())})
-            names, parts, sizes, held, segment = [], [], [], 0, segment + 1
+            nonlocal names, parts, sizes, held, segment, before
+            out = pa.RecordBatch.from_pydict({"part": pa.array([part], pa.int64()), "segment": pa.array([segment], pa.int64()), "before": pa.array([before], pa.int64()), "n_docs": pa.array([len(names)], pa.int64()), "n_ids": pa.array([held], pa.int64()), "body": pa.array([encode_segment(names, np.array(sizes), np.concatenate(parts))], pa.binary())})
+            names, parts, sizes, held, segment, before = [], [], [], 0, segment + 1, before + held
             return out
 
         for got in batches:
@@ -145,7 +155,7 @@ def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: st
         if names:
             yield flush()
 
-    rows = ordered(docs).mapInArrow(run, "part long, segment long, n_docs long, n_ids long, body binary")
+    rows = ordered(docs).mapInArrow(run, "part long, segment long, before long, n_docs long, n_ids long, body binary")
     if path is None:
         return staged(rows, "tokens")
     rows.write.parquet(path)
@@ -155,14 +165,14 @@ def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: st
 def read_segments(segments):
     """doc_id, start, n_tokens, ids_crc32 of every document, from the written bytes.
 
-    A segment's first position is a running sum over the segments' counts: one small row per half million ids.
+    A segment's first position is its place in its part and the ids of all parts before: one small row per part, of
+    which there are no more than the shuffle is wide, so that those rows may be broadcast.
     """
     from pyspark.sql import Window
     from pyspark.sql import functions as F
 
-    per_part = segments.groupBy("part").agg(F.sum("n_ids").alias("n")).withColumn("before_part", F.sum("n").over(Window.orderBy("part")) - F.col("n"))
-    inside = segments.select("part", "segment", F.coalesce(F.sum("n_ids").over(Window.partitionBy("part").orderBy("segment").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("before"))
-    begins = inside.join(per_part.select("part", "before_part"), "part").select("part", "segment", (F.col("before") + F.col("before_part")).alias("begin"))
+    parts = segments.groupBy("part").agg(F.sum("n_ids").alias("n"))
+    parts = parts.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before_part"))
 
     def run(batches):
         for got in batches:
@@ -175,4 +185,4 @@ def read_segments(segments):
                     "ids_crc32": pa.array([crc32(raw[b - n : b].tobytes()) for b, n in zip(ends, sizes, strict=True)], pa.int64()),
                 })
 
-    return segments.select("part", "segment", "body").join(begins, ["part", "segment"]).select("begin", "body").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return segments.join(F.broadcast(parts), "part").select((F.col("before") + F.col("before_part")).alias("begin"), "body").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
