@@ -24,6 +24,7 @@ from .shared import shuffle_width
 
 SKETCH_ROWS = 2
 CELLS_PER_WINDOW = 16
+BLOCK_BYTES = 8 << 20
 _U = np.uint64
 _ROW = "block long, bucket int, body binary"
 
@@ -76,7 +77,7 @@ def judge(docs, width: int, finish, schema: str):
     stride = _U(64 - bits)
 
     def sketch(batches):
-        for ordinal, table in tk.blocks(batches):
+        for ordinal, table in tk.blocks(batches, limit=BLOCK_BYTES):
             block, buckets, bodies = Block(tk.one(table, "text"), width), [], []
             for row in range(SKETCH_ROWS):
                 cells, counts = np.unique(_cells(block.hash, row, bits), return_counts=True)
@@ -197,7 +198,7 @@ def judge(docs, width: int, finish, schema: str):
     from .shared import staged
 
     empty = to_arrow_schema(_parse_datatype_string(schema) if isinstance(schema, str) else schema).empty_table()
-    texts = tk.text_blocks(docs)
+    texts = tk.text_blocks(docs, BLOCK_BYTES)
     heavy = staged(docs.select("doc_id", "text").mapInArrow(sketch, _ROW).groupBy("bucket").applyInArrow(merge, _ROW), "sketch")
     asked = texts.groupBy("block").cogroup(heavy.groupBy("block")).applyInArrow(ask, _ROW)
     exact = asked.groupBy("bucket").applyInArrow(group, _ROW)

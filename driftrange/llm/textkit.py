@@ -8,11 +8,24 @@ again. Scans of the same files with the same settings cut the same blocks, so a
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 import zstandard
 
 BLOCK_BYTES = 16 << 20
+
+
+def _return_memory() -> None:
+    """Large arrays come from the system and go back to it, so that an idle Python worker keeps little."""
+    try:
+        ctypes.CDLL(None).mallopt(-3, 4 << 20)  # glibc's M_MMAP_THRESHOLD
+    except (AttributeError, OSError):
+        pass  # another C library: its own habits hold
+
+
+_return_memory()
 _SLICE = 1 << 20
 _WHITE = np.zeros(256, bool)
 _WHITE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
@@ -181,13 +194,13 @@ def from_ipc(data: bytes) -> pa.Table:
     return pa.ipc.open_stream(unpack(data)).read_all().combine_chunks()
 
 
-def text_blocks(docs):
+def text_blocks(docs, limit: int | None = None):
     """DataFrame (block, body): each block's rows of ``docs``, with all columns, as one compressed Arrow stream.
     ``docs`` is a table as read, not the result of a shuffle, whose rows may come in another order each time."""
     columns = tuple(docs.columns)
 
     def run(batches):
-        for ordinal, table in blocks(batches, columns):
+        for ordinal, table in blocks(batches, columns, limit):
             yield pa.RecordBatch.from_pydict({"block": pa.array([block_id(ordinal, table)], pa.int64()), "body": pa.array([to_ipc(table)], pa.binary())})
 
     return docs.mapInArrow(run, "block long, body binary")
