@@ -1,36 +1,14 @@
-"""Staging in the folder that all executors share, and shipping of this package to Python workers."""
+"""Staging in the folder that all executors share."""
 
 from __future__ import annotations
 
-import io
 import os
 import tempfile
 import uuid
-import zipfile
 
 from pyspark.sql import DataFrame, SparkSession
 
-_SHIPPED: set[str] = set()
-
-
-def ship(spark: SparkSession) -> None:
-    """Send the package's sources to the Python workers once for each application (some 100 kB)."""
-    context = spark.sparkContext
-    if context.applicationId in _SHIPPED:
-        return
-    package = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    held = io.BytesIO()
-    with zipfile.ZipFile(held, "w", zipfile.ZIP_DEFLATED) as archive:
-        for folder, _, names in os.walk(package):
-            for name in names:
-                if name.endswith(".py"):
-                    path = os.path.join(folder, name)
-                    archive.write(path, os.path.relpath(path, os.path.dirname(package)))
-    path = os.path.join(tempfile.mkdtemp(prefix="driftrange-"), "driftrange_src.zip")
-    with open(path, "wb") as out:
-        out.write(held.getvalue())
-    context.addPyFile(path)
-    _SHIPPED.add(context.applicationId)
+from ..shipping import ship  # noqa: F401
 
 
 def shared_dir(spark: SparkSession) -> str:
