@@ -98,10 +98,10 @@ entry("op_over_layout", f"WITH {PLASMA_SQL} SELECT event_type, count(*) AS n FRO
 @entry("store_data_source", f"WITH {PLASMA_SQL} SELECT event_id, energy FROM plasma WHERE energy BETWEEN 24 AND 26")
 def _source(s, d):
     """The store read through its data source, which needs a manifest on a mounted path."""
-    from ..sources.store_source import StoreSource
+    from ..sources.store_source import register
 
     ship(s)
-    s.dataSource.register(StoreSource)
+    register(s)
     got = s.read.format("driftrange").options(path=store(s, d).path, key="energy", columns="event_id bigint, energy double").load()
     return got.filter(F.col("energy").between(24.0, 26.0))
 

@@ -54,3 +54,9 @@ class StoreSource(DataSource):
 
     def reader(self, schema):
         return StoreReader(self.options, schema)
+
+
+def register(spark) -> None:
+    """Make the format known to a session, with key predicates pushed to it."""
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    spark.dataSource.register(StoreSource)
