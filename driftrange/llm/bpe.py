@@ -26,7 +26,7 @@ from . import textkit as tk
 _WHITE_SPACE = "".join(map(chr, [*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 _ODD = re.compile("[\x1c-\x1f]")
 _SPLIT = re.compile(f"[^{_WHITE_SPACE}]+")
-CACHE_WORDS = 1_600_000
+CACHE_WORDS = 700_000
 
 
 def tokenizer_json(path: str | None = None) -> str:
@@ -96,22 +96,37 @@ class Encoder:
         self.clear()
 
     def clear(self) -> None:
+        self.hits = np.zeros(0, np.int64)
         self.at, self.flat, self.begins, self.n, self.used = _Numbers(), np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0, 0
 
-    def _add(self, words: list[str]) -> None:
-        lengths, ids = encode_words(self.tokenizer, words)
+    def _store(self, lengths: np.ndarray, ids: np.ndarray) -> None:
         while self.used + len(ids) > len(self.flat):
             self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        while self.n + len(words) + 1 > len(self.begins):
+        while self.n + len(lengths) + 1 > len(self.begins):
             self.begins = np.concatenate([self.begins, np.zeros_like(self.begins)])
         self.flat[self.used : self.used + len(ids)] = ids
-        self.begins[self.n + 1 : self.n + len(words) + 1] = self.used + np.cumsum(lengths)
-        self.n, self.used = self.n + len(words), self.used + len(ids)
+        self.begins[self.n + 1 : self.n + len(lengths) + 1] = self.used + np.cumsum(lengths)
+        self.n, self.used = self.n + len(lengths), self.used + len(ids)
+
+    def _forget(self) -> None:
+        """Keep the words that were met three times or more; most others never come again."""
+        kept = np.flatnonzero(self.hits[: self.n] > 2)
+        if len(kept) > CACHE_WORDS // 2:
+            return self.clear()
+        words = [None] * self.n
+        for word, i in self.at.items():
+            words[i] = word
+        ids, ends = gather(self.flat, self.begins, kept)
+        words = [words[i] for i in kept]
+        self.clear()
+        self.at.update(zip(words, range(len(words)), strict=True))
+        self._store(np.diff(ends, prepend=0), ids)
+        self.hits = np.full(len(words), 3)
 
     def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids, and begins by text."""
         if self.n > CACHE_WORDS:
-            self.clear()
+            self._forget()
         words, counts = [], np.zeros(len(texts), np.int64)
         for i, text in enumerate(texts):
             if text:
@@ -120,8 +135,11 @@ class Encoder:
                 words += found
         at = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
         if self.at.new:
-            self._add(self.at.new)
+            self._store(*encode_words(self.tokenizer, self.at.new))
             self.at.new = []
+        met = np.bincount(at, minlength=self.n)
+        met[: len(self.hits)] += self.hits
+        self.hits = met
         ids, ends = gather(self.flat, self.begins, at)
         return ids, np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
 
