@@ -154,7 +154,7 @@ def connect(signatures: np.ndarray, least: tuple[int, ...]) -> np.ndarray:
     return union.label
 
 
-def exact_links(flat: np.ndarray, begins: np.ndarray, chunk: np.ndarray, threshold: float) -> np.ndarray:
+def exact_links(flat: np.ndarray, begins: np.ndarray, chunk: np.ndarray | None, threshold: float) -> np.ndarray:
     """Pairs (n, n) of sets at or over the threshold; where two chunks meet, only pairs across them."""
     n, sizes = len(begins) - 1, np.diff(begins)
     owner = np.repeat(np.arange(n), sizes)
@@ -175,7 +175,7 @@ def exact_links(flat: np.ndarray, begins: np.ndarray, chunk: np.ndarray, thresho
     union = sizes[:, None] + sizes[None, :] - common
     linked = common >= threshold * union - 1e-6
     np.fill_diagonal(linked, False)
-    if chunk.min(initial=0) != chunk.max(initial=0):
+    if chunk is not None:
         linked &= chunk[:, None] != chunk[None, :]
     return linked
 
@@ -260,7 +260,8 @@ def join(docs, threshold: float = 0.8, width: int = 5, tolerance: float = TOLERA
         table = table.take(pa.array(place))
         parts = [np.frombuffer(b, np.uint64) for b in tk.one(table, "body").to_pylist()]
         weight, begins = np.asarray(tk.one(table, "weight")), np.concatenate([[0], np.cumsum([len(p) for p in parts])])
-        linked = exact_links(np.concatenate(parts), begins, np.asarray(tk.one(table, "chunk")), threshold)
+        across = table.column("lo")[0].as_py() != table.column("hi")[0].as_py()
+        linked = exact_links(np.concatenate(parts), begins, np.asarray(tk.one(table, "chunk")) if across else None, threshold)
         union = Union(len(sids))
         union.join(*np.nonzero(linked))
         return pa.table({"sid": pa.array(sids), "links": pa.array(linked @ weight, pa.int64()), "root": pa.array(sids[union.label])})
