@@ -61,15 +61,20 @@ def _sets(s, d):
 entry("op_pivot", "SELECT l_returnflag, count_if(l_linestatus = 'F') AS f, count_if(l_linestatus = 'O') AS o FROM lineitem GROUP BY l_returnflag")(
     lambda s, d: table(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["F", "O"]).count().select("l_returnflag", F.coalesce("F", F.lit(0)).alias("f"), F.coalesce("O", F.lit(0)).alias("o"))
 )
-_BY_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
+def _by_user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
+
+
 entry("op_window_rank", "SELECT event_id, row_number() OVER w AS rn, dense_rank() OVER w AS dr, ntile(4) OVER w AS quarter FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
-    lambda s, d: table(s, d, "events").select("event_id", F.row_number().over(_BY_USER).alias("rn"), F.dense_rank().over(_BY_USER).alias("dr"), F.ntile(4).over(_BY_USER).alias("quarter"))
+    lambda s, d: table(s, d, "events").select("event_id", F.row_number().over(_by_user()).alias("rn"), F.dense_rank().over(_by_user()).alias("dr"), F.ntile(4).over(_by_user()).alias("quarter"))
 )
 entry("op_window_frame", "SELECT event_id, count(*) OVER w AS n, max(value) OVER w AS most FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 3 PRECEDING AND CURRENT ROW)")(
-    lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(_BY_USER.rowsBetween(-3, 0)).alias("n"), F.max("value").over(_BY_USER.rowsBetween(-3, 0)).alias("most"))
+    lambda s, d: table(s, d, "events").select("event_id", F.count("*").over(_by_user().rowsBetween(-3, 0)).alias("n"), F.max("value").over(_by_user().rowsBetween(-3, 0)).alias("most"))
 )
 entry("op_window_lag", "SELECT event_id, lag(value) OVER w AS before, lead(value) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")(
-    lambda s, d: table(s, d, "events").select("event_id", F.lag("value").over(_BY_USER).alias("before"), F.lead("value").over(_BY_USER).alias("after"))
+    lambda s, d: table(s, d, "events").select("event_id", F.lag("value").over(_by_user()).alias("before"), F.lead("value").over(_by_user()).alias("after"))
 )
 entry("op_topk", "SELECT event_id, value FROM events ORDER BY value DESC, event_id LIMIT 25")(lambda s, d: table(s, d, "events").orderBy(F.desc("value"), "event_id").limit(25).select("event_id", "value"))
 entry("op_topk_per_group", "SELECT event_type, event_id FROM events QUALIFY row_number() OVER (PARTITION BY event_type ORDER BY value DESC, event_id) <= 3")(
