@@ -370,6 +370,10 @@ def store(spark: SparkSession, sf_dir: str, options: Options = _OPTIONS, source=
     key = (spark.sparkContext.applicationId, sf_dir, options, source.__name__, rounds)
     if key not in _STORES:
         rows = w.in_rounds(source(spark, sf_dir).withColumn("seq", F.col("event_id")), rounds, options.ranks, options.bootstrap_rows, options.inflight_lag)
+        # a table has no arrival rounds: rows are laid out by round once, as a stream would bring them
+        arrivals = scratch(spark, "arrivals")
+        rows.write.partitionBy("round").parquet(arrivals)
+        rows = spark.read.schema(rows.schema).parquet(arrivals)
         _STORES[key] = ing.ingest(rows, "energy", scratch(spark, "store"), options)
     return _STORES[key][0]
 

@@ -63,7 +63,8 @@ def test_balance_improves_with_pivots():
         table = pivots.resample(pivots.bootstrap_pivots(keys, k), 64)
         count = np.bincount(np.clip(table.locate(keys), 0, 63), minlength=64)
         spread.append(count.std() / count.mean())
-    assert spread[0] > spread[1] > spread[2]
+    # from as many pivots as partitions on, only ties and rounding are left
+    assert spread[0] > 3 * max(spread[1:])
 
 
 def test_triggers():
