@@ -26,7 +26,7 @@ from . import textkit as tk
 _WHITE_SPACE = "".join(map(chr, [*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 _ODD = re.compile("[\x1c-\x1f]")
 _SPLIT = re.compile(f"[^{_WHITE_SPACE}]+")
-CACHE_WORDS = 1_000_000
+CACHE_WORDS = 700_000
 
 
 def tokenizer_json(path: str | None = None) -> str:
@@ -91,8 +91,8 @@ class _Numbers(dict):
 class Encoder:
     """Ids of whole texts with a bounded cache of words, for operators that only need ids at hand."""
 
-    def __init__(self, json_text: str):
-        self.tokenizer = load(json_text)
+    def __init__(self, json_text: str, limit: int | None = None):
+        self.tokenizer, self.limit = load(json_text), limit
         self.clear()
 
     def clear(self) -> None:
@@ -111,7 +111,7 @@ class Encoder:
     def _forget(self) -> None:
         """Keep the words that were met three times or more; most others never come again."""
         kept = np.flatnonzero(self.hits[: self.n] > 2)
-        if len(kept) > CACHE_WORDS // 2:
+        if len(kept) > (self.limit or CACHE_WORDS) // 2:
             return self.clear()
         words = [None] * self.n
         for word, i in self.at.items():
@@ -125,7 +125,7 @@ class Encoder:
 
     def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids, and begins by text."""
-        if self.n > CACHE_WORDS:
+        if self.n > (self.limit or CACHE_WORDS):
             self._forget()
         words, counts = [], np.zeros(len(texts), np.int64)
         for i, text in enumerate(texts):
@@ -147,12 +147,13 @@ class Encoder:
 _ENCODERS: dict[int, Encoder] = {}
 
 
-def encoder(json_text: str) -> Encoder:
-    """One for each worker process; its cache lives on between tasks."""
+def encoder(json_text: str, limit: int | None = None) -> Encoder:
+    """One for each worker process; its cache of ``limit`` words lives on between tasks."""
     key = hash(json_text)
     if key not in _ENCODERS:
         _ENCODERS.clear()
         _ENCODERS[key] = Encoder(json_text)
+    _ENCODERS[key].limit = limit
     return _ENCODERS[key]
 
 

@@ -28,6 +28,7 @@ from . import bpe
 from .shared import shuffle_width, staged
 
 SEGMENT_IDS = 1 << 19
+CACHE_WORDS = 1_600_000
 _MAGIC = b"VBRANK01"
 _LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3).astype(np.uint8) + 1
 
@@ -126,7 +127,7 @@ def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: st
     json_text = json_text or bpe.tokenizer_json()
 
     def run(batches):
-        encoder, names, parts, sizes, held, segment, before = bpe.encoder(json_text), [], [], [], 0, 0, 0
+        encoder, names, parts, sizes, held, segment, before = bpe.encoder(json_text, CACHE_WORDS), [], [], [], 0, 0, 0
         part = None
 
         def flush():
