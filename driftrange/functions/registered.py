@@ -2,8 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+from decimal import Decimal
+
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column
 from pyspark.sql import functions as F
+from pyspark.sql.functions import pandas_udf, udtf
 
 
 def pivot_cdf(edges: Column, mass: Column, x: Column) -> Column:
@@ -21,14 +27,14 @@ def pivot_quantile(edges: Column, q: Column) -> Column:
 
 
 def register(spark) -> None:
-    """dr_pivots(keys, k) as a grouped aggregate, dr_route(key, bounds) vectorised, dr_zipf(n, theta, seed) as a table."""
-    from collections.abc import Iterator
-
-    import numpy as np
-    import pandas as pd
-    from pyspark.sql.functions import pandas_udf, udtf
+    """dr_pivots(keys, k) and dr_pivot_union(edges, mass, k) as grouped aggregates, dr_route(key, bounds) and dr_fnv64(x)
+    vectorised, dr_zipf(n, theta, seed) as a table, dr_cdf(edges, x) and dr_quantile(edges, q) as SQL expressions."""
+    from ..model import Pivots
+    from ..operators.pivots import bootstrap_pivots, union_pivots
+    from ..shipping import ship
+    from ..sources.workloads import fnv1a64
 
-    from ..operators.pivots import bootstrap_pivots
+    ship(spark)
 
     @pandas_udf("array<double>")
     def dr_pivots(keys: pd.Series, k: pd.Series) -> list:
@@ -46,6 +52,25 @@ def register(spark) -> None:
             for i, r in enumerate(np.random.default_rng(seed).choice(n, n, p=weight / weight.sum())):
                 yield i, int(r)
 
+    @pandas_udf("array<double>")
+    def dr_pivot_union(edges: pd.Series, mass: pd.Series, k: pd.Series) -> list:
+        got = union_pivots([Pivots(float(m), tuple(e)) for e, m in zip(edges, mass, strict=True)], int(k.iloc[0]))
+        return list(got.edges) if got else []
+
+    @pandas_udf("decimal(20,0)")
+    def dr_fnv64(x: pd.Series) -> pd.Series:
+        return pd.Series([Decimal(fnv1a64(int(v))) for v in x])
+
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dr_cdf(edges ARRAY<DOUBLE>, x DOUBLE) RETURNS DOUBLE RETURN aggregate(transform(sequence(0, size(edges) - 2), i -> CASE WHEN x >= get(edges, i + 1) THEN 1D WHEN x <= get(edges, i) THEN 0D ELSE (x - get(edges, i)) / (get(edges, i + 1) - get(edges, i)) END), 0D, (a, b) -> a + b) / (size(edges) - 1)")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dr_quantile(edges ARRAY<DOUBLE>, q DOUBLE) RETURNS DOUBLE RETURN get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT)) + (q * (size(edges) - 1) - least(floor(q * (size(edges) - 1)), size(edges) - 2)) * (get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT) + 1) - get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT)))")
     spark.udf.register("dr_pivots", dr_pivots)
+    spark.udf.register("dr_pivot_union", dr_pivot_union)
+    spark.udf.register("dr_fnv64", dr_fnv64)
     spark.udf.register("dr_route", dr_route)
     spark.udtf.register("dr_zipf", Zipf)
+
+
+def register_views(store) -> None:
+    """dr_manifest and dr_partition_table of a store as temporary views."""
+    store.manifest.createOrReplaceTempView("dr_manifest")
+    store.tables.createOrReplaceTempView("dr_partition_table")

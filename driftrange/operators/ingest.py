@@ -8,6 +8,7 @@ next round's plan. It sees counters and edges only, never keys beyond a bounded
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -28,6 +29,7 @@ _PROBES = [i / 64 for i in range(65)]
 class Lane:
     table: PartitionTable | None = None
     older: PartitionTable | None = None  # under which rows in flight are still delivered
+    pending: PartitionTable | None = None  # made while rows still travel by the table in force; installed a round later
     counts: dict = field(default_factory=dict)  # rank -> counters since the last table
     oob: dict = field(default_factory=dict)  # rank -> (number, summary of keys)
     since: int = 0
@@ -61,6 +63,10 @@ class Controller:
         """Evaluate the triggers of a lane; install a new table if one fires."""
         lane, o = self.lane(epoch), self.options
         lane.since += 1
+        if force:
+            lane.pending = None
+        if lane.pending is not None:
+            return self._install(lane, lane.pending)
         loads = tuple(int(x) for x in sum(lane.counts.values())) if lane.counts else ()
         stats = RoundStats(lane.table is None, max((n for n, _ in lane.oob.values()), default=0), loads, signal=signal, rounds_since=lane.since)
         reason = first_reason(self.triggers, stats) or ("flush" if force else None)
@@ -85,9 +91,34 @@ class Controller:
             # within an epoch the range covered only grows
             table = table.extended(lane.table.bounds[0], lane.table.bounds[-1])
             table = PartitionTable(table.bounds, version, epoch, reason)
-        lane.older, lane.table, lane.counts, lane.oob, lane.since = lane.table, table, {}, {}, 0
+        if o.async_replan and lane.table is not None and not force:
+            lane.pending = table
+            return None
+        return self._install(lane, table)
+
+    @staticmethod
+    def _install(lane: Lane, table: PartitionTable) -> str:
+        lane.older, lane.table, lane.pending, lane.counts, lane.oob, lane.since = lane.table, table, None, {}, {}, 0
         lane.history.append(table)
-        return reason
+        return table.reason
+
+    def state(self) -> str:
+        """Everything a restarted controller needs, as JSON: tables and counters, no rows."""
+        plain = lambda t: t and [list(t.bounds), t.version, t.reason]
+        lanes = {
+            int(e): {
+                "table": plain(x.table), "older": plain(x.older), "pending": plain(x.pending), "since": x.since, "history": [plain(t) for t in x.history],
+                "counts": [[int(r), np.asarray(c).tolist()] for r, c in x.counts.items()], "oob": [[int(r), n, list(q)] for r, (n, q) in x.oob.items()],
+            }
+            for e, x in self.lanes.items()
+        }
+        return json.dumps(lanes)
+
+    def restore(self, state: str) -> None:
+        for e, x in json.loads(state).items():
+            made = lambda t, e=int(e): t and PartitionTable(tuple(t[0]), t[1], e, t[2])
+            counts, oob = {r: np.array(c) for r, c in x["counts"]}, {r: (n, q) for r, n, q in x["oob"]}
+            self.lanes[int(e)] = Lane(made(x["table"]), made(x["older"]), made(x["pending"]), counts, oob, x["since"], [made(t) for t in x["history"]])
 
     def tables(self, spark: SparkSession) -> DataFrame:
         """Tables in force: one row per epoch."""

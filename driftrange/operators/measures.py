@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -58,3 +60,40 @@ def fidelity(partitions: int, pivots_of, keys_of) -> float:
     table, keys = pivots_of, np.asarray(keys_of)
     count = np.bincount(np.clip(table.locate(keys), 0, table.partitions - 1), minlength=partitions)
     return float(np.std(count) / np.mean(count))
+
+
+def rows_fetched(df: DataFrame, key: str, lo: float, hi: float) -> int:
+    """Rows of the files whose key range meets [lo, hi]: what pruning by minima and maxima leaves to read."""
+    files = df.groupBy(F.input_file_name().alias("file")).agg(F.count("*").alias("n"), F.min(key).alias("a"), F.max(key).alias("b"))
+    return files.filter((F.col("a") <= hi) & (F.col("b") >= lo)).agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+
+
+def cdf_distance(df: DataFrame, key: str, groups: list[str], edges: DataFrame) -> DataFrame:
+    """Greatest distance between the true distribution of a group and that of its equal-mass ``edges`` (groups, edges)."""
+    from ..functions.registered import pivot_cdf
+    from .routing import ranked
+
+    n = df.groupBy(*groups).agg(F.count("*").alias("n"))
+    known = edges.select(*groups, "edges").join(n, groups)  # a row per group
+    at = ranked(df.select(*groups, key), groups, [key], "rank").join(F.broadcast(known), groups)
+    gap = F.abs(F.col("rank") / F.col("n") - pivot_cdf(F.col("edges"), F.lit(1.0), F.col(key)))
+    return at.groupBy(*groups).agg(F.max(gap).alias("distance"))
+
+
+def timed(df: DataFrame, repeats: int = 3) -> float:
+    """Mean seconds of running a query to the end, its rows dropped."""
+    begun = time.perf_counter()
+    for _ in range(repeats):
+        df.write.format("noop").mode("overwrite").save()
+    return (time.perf_counter() - begun) / repeats
+
+
+def replan_seconds(ranks: int, k: int, topology: str = "tree", fanout: int = 64) -> float:
+    """Seconds to unite the pivots of ``ranks`` producers and cut a table, on the driver."""
+    from ..model import Pivots
+    from .pivots import reduce_pivots, resample
+
+    parts = [Pivots(1.0, tuple(r / ranks + i for i in range(k + 1))) for r in range(ranks)]
+    begun = time.perf_counter()
+    resample(reduce_pivots(parts, k, fanout, topology), ranks)
+    return time.perf_counter() - begun

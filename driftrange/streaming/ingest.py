@@ -1,7 +1,8 @@
 """Adaptive ingest of a stream: one round per micro-batch, by foreachBatch.
 
 A micro-batch writes to the directory of its own number, so that a replayed batch replaces its files and changes nothing
-else; held rows are kept as files beside them, and tables are known to the driver. The manifest is written by ``finish``.
+else; held rows and the controller's tables and counters are kept as files beside them, so that a restarted driver
+continues with ``resume``. The manifest is written by ``finish``.
 """
 
 from __future__ import annotations
@@ -13,6 +14,10 @@ from ..config import Options
 from ..operators.ingest import Controller, observe, routed, stray
 from ..operators.storage import Store, append, commit
 
+def _ddl(schema) -> str:
+    return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema.fields)
+
+
 _NO_TABLES = "epoch int, version int, bounds array<double>, older array<double>"
 
 
@@ -36,6 +41,19 @@ class StreamIngest:
         self.held = spark.read.schema(rows.schema).parquet(f"{self.path}/held/at={number}")
         observe(self.controller, placed, self.key)
         self.last = number
+        # the last write of a batch: a batch without it is taken again
+        spark.createDataFrame([(self.controller.state(),)], "state string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state/at={number}")
+
+    def resume(self, spark, schema) -> StreamIngest:
+        """Continue after the last batch whose state was written; ``schema`` is that of the stream's rows."""
+        root = spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/state")
+        fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
+        ready = [int(x.getPath().getParent().getName().removeprefix("at=")) for x in fs.globStatus(spark._jvm.org.apache.hadoop.fs.Path(root, "at=*/_SUCCESS")) or []]
+        if ready:
+            self.last = max(ready)
+            self.controller.restore(spark.read.parquet(f"{self.path}/state/at={self.last}").first().state)
+            self.held = spark.read.schema(f"{_ddl(schema)}, in_flight boolean").parquet(f"{self.path}/held/at={self.last}")
+        return self
 
     def finish(self, spark) -> Store:
         if self.held is not None:
