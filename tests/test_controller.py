@@ -8,9 +8,9 @@ from driftrange.operators import ingest, measures
 from driftrange.operators.ingest import Controller
 
 
-def _fed(options: Options, rounds: int, controller: Controller | None = None) -> Controller:
+def _fed(options: Options, rounds: int, controller: Controller | None = None, start: int = 0) -> Controller:
     c = controller or Controller(options)
-    for i in range(rounds):
+    for i in range(start, start + rounds):
         lane = c.lane(0)
         if lane.table is None:
             c.take(0, 0, None, (100, list(np.linspace(0, 10, 65))))
@@ -24,7 +24,7 @@ def test_state_survives_a_restart():
     whole = _fed(Options(partitions=4, pivots=16, async_replan=True), 5)
     again = Controller(whole.options)
     again.restore(_fed(whole.options, 3).state())
-    assert _fed(whole.options, 2, again).lane(0).history == whole.lane(0).history
+    assert _fed(whole.options, 2, again, 3).lane(0).history == whole.lane(0).history
 
 
 def test_replans_without_a_pause_come_a_round_later():
