@@ -27,6 +27,8 @@ _WHITE_SPACE = "".join(map(chr, [*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range
 _ODD = re.compile("[\x1c-\x1f]")
 _SPLIT = re.compile(f"[^{_WHITE_SPACE}]+")
 CACHE_WORDS = 700_000
+#: Text a block of the distinct-word table holds: its words are Python strings in one task.
+ENCODE_BLOCK_BYTES = 8 << 20
 
 
 def tokenizer_json(path: str | None = None) -> str:
@@ -174,13 +176,11 @@ def _distinct(table: pa.Table) -> list[str]:
     return sorted(found)
 
 
-def _bucketed(words: list[str], n: int) -> list[list[int]]:
+def _bucketed(words: list[str], n: int) -> list[np.ndarray]:
     from zlib import crc32
 
-    out: list[list[int]] = [[] for _ in range(n)]
-    for i, word in enumerate(words):
-        out[crc32(word.encode()) % n].append(i)
-    return out
+    bucket = np.fromiter((crc32(word.encode()) % n for word in words), np.int32, len(words))
+    return np.split(np.argsort(bucket, kind="stable").astype(np.int32), np.cumsum(np.bincount(bucket, minlength=n))[:-1])
 
 
 def encode(docs, json_text: str, finish, schema: str):
@@ -195,19 +195,20 @@ def encode(docs, json_text: str, finish, schema: str):
     n = 2 * shuffle_width(docs.sparkSession)
 
     def ask(batches):
-        for ordinal, table in tk.blocks(batches):
+        for ordinal, table in tk.blocks(batches, limit=ENCODE_BLOCK_BYTES):
             words = _distinct(table)
-            rows = [(b, tk.pack("\n".join([words[i] for i in at]).encode())) for b, at in enumerate(_bucketed(words, n)) if at]
+            rows = [(b, tk.pack("\n".join([words[i] for i in at.tolist()]).encode())) for b, at in enumerate(_bucketed(words, n)) if len(at)]
             yield pa.RecordBatch.from_pydict({"block": pa.array([tk.block_id(ordinal, table)] * len(rows), pa.int64()), "bucket": pa.array([b for b, _ in rows], pa.int32()), "body": pa.array([x for _, x in rows], pa.binary())})
 
     def answer(table: pa.Table) -> pa.Table:
-        lists = [tk.unpack(x).decode().split("\n") for x in tk.one(table, "body").to_pylist()]
-        words = list(dict.fromkeys(w for x in lists for w in x))
-        at = dict(zip(words, range(len(words)), strict=True))
-        lengths, flat = encode_words(load(json_text), words)
+        # a block's words are numbered and let go before the next block's are unpacked
+        at, asked = _Numbers(), []
+        for body in tk.one(table, "body"):
+            words = tk.unpack(body.as_py()).decode().split("\n")
+            asked.append(np.fromiter(map(at.__getitem__, words), np.int32, len(words)))
+        lengths, flat = encode_words(load(json_text), at.new)
         begins, bodies = np.concatenate([[0], np.cumsum(lengths)]), []
-        for x in lists:
-            own = np.fromiter(map(at.__getitem__, x), np.int64, len(x))
+        for own in asked:
             ids, _ = gather(flat, begins, own)
             bodies.append(tk.pack(lengths[own].astype("<u4").tobytes() + ids.astype("<u4").tobytes()))
         return pa.table({"block": table.column("block"), "bucket": table.column("bucket"), "body": pa.array(bodies, pa.binary())})
@@ -222,7 +223,7 @@ def encode(docs, json_text: str, finish, schema: str):
             place = np.zeros(len(words), np.int64)
             base = 0
             for b, own in enumerate(_bucketed(words, n)):
-                if own:
+                if len(own):
                     raw = np.frombuffer(tk.unpack(replies[b]), "<u4")
                     if len(raw) < len(own) or len(raw) - len(own) != raw[: len(own)].sum(dtype=np.int64):
                         raise ValueError("a block and its answers differ")
@@ -259,7 +260,7 @@ def encode(docs, json_text: str, finish, schema: str):
         return empty if got is None else got.select(names).cast(empty.schema)
 
     answers = docs.mapInArrow(ask, "block long, bucket int, body binary").groupBy("bucket").applyInArrow(answer, "block long, bucket int, body binary")
-    return tk.text_blocks(docs).groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(joined, schema)
+    return tk.text_blocks(docs, ENCODE_BLOCK_BYTES).groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(joined, schema)
 
 
 def pieces(json_text: str) -> list[str]:
