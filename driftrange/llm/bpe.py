@@ -159,6 +159,11 @@ def encoder(json_text: str, limit: int | None = None) -> Encoder:
     return _ENCODERS[key]
 
 
+def release() -> None:
+    """Let go of this worker's cache of words, for stages that encode nothing."""
+    _ENCODERS.clear()
+
+
 def slices(column: pa.Array, limit: int = 2 << 20):
     """(low, high) row ranges of about ``limit`` bytes of text."""
     offsets, low = tk.Texts(column).offsets, 0

@@ -176,6 +176,7 @@ def read_segments(segments):
     parts = parts.select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before_part"))
 
     def run(batches):
+        bpe.release()
         for got in batches:
             for begin, body in zip(got.column("begin").to_pylist(), got.column("body").to_pylist(), strict=True):
                 names, sizes, ids = decode_segment(body)
