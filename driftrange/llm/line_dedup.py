@@ -10,8 +10,9 @@ runs the first by (doc_id, text hash, position) stays, and every later one marks
 join to runs of any length. Equal runs meet in a pre-aggregated minimum and a join that Spark may split, so that a line
 block in a third of all texts is no single task's.
 
-Defined cases: a null text stays null and an empty one empty; runs of white space alone are kept; rows with one doc_id and
-one text are the same document and lose the same lines; a null doc_id comes first; other columns stay as they are.
+Defined cases: a null text stays null and an empty one empty; runs of lines of spaces alone are kept; rows with one doc_id
+and one text are the same document and lose the same lines; a null doc_id comes first; other columns stay as they are,
+but that columns n_lines and n_removed of the input give way to the counts where these are asked for.
 """
 
 from __future__ import annotations
@@ -19,8 +20,8 @@ from __future__ import annotations
 GRAM, WINDOW = 2, 2
 
 
-def dedup(docs, gram: int = GRAM, window: int = WINDOW):
-    """All columns of ``docs``, text without later repeated runs, and n_lines, n_removed."""
+def dedup(docs, gram: int = GRAM, window: int = WINDOW, counts: bool = True):
+    """All columns of ``docs``, text without later repeated runs, and with ``counts`` also n_lines and n_removed."""
     from pyspark.sql import functions as F
 
     run = gram + window - 1
@@ -46,11 +47,23 @@ def dedup(docs, gram: int = GRAM, window: int = WINDOW):
     gone = F.array_distinct(F.flatten(F.transform("_j", lambda j: F.sequence(j, j + run - 1))))
     marks = marks.select("_d", "_h", gone.alias("_gone"))
 
-    names = docs.columns
-    whole = docs.withColumns({"_d": F.coalesce("doc_id", F.lit(-(1 << 63))), "_h": F.xxhash64("text")}).join(marks, ["_d", "_h"], "left")
-    kept = F.array_join(F.transform(F.array_except(F.sequence(F.lit(1), F.size(lines)), F.col("_gone")), lambda i: F.element_at(lines, i)), "\n")
-    n_lines, n_removed = F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size("_gone"), F.lit(0)).cast("long").alias("n_removed")
-    text = F.when(F.col("_gone").isNull(), F.col("text")).otherwise(kept).alias("text")
+    names, own = docs.columns, "_w"
+    while any(c.lower().startswith(own) for c in names):
+        own += "_"
+    doc, digest, gone = own + "d", own + "h", own + "g"
+    marks = marks.select(F.col("_d").alias(doc), F.col("_h").alias(digest), F.col("_gone").alias(gone))
+    whole = docs.withColumns({doc: F.coalesce("doc_id", F.lit(-(1 << 63))), digest: F.xxhash64("text")}).join(marks, [doc, digest], "left")
+
+    def without_gone(held):
+        """``held`` is bound once a text: a split inside the inner function would run again for every line."""
+        stay = F.array_except(F.sequence(F.lit(1), F.size(held)), F.col(gone))
+        return F.array_join(F.transform(stay, lambda i: F.element_at(held, i)), "\n")
+
+    kept = F.transform(F.array(lines), without_gone)[0]
+    text = F.when(F.col(gone).isNull(), F.col("text")).otherwise(kept).alias("text")
+    if not counts:
+        return whole.select(*[text if c == "text" else F.col(f"`{c}`") for c in names])
+    n_lines, n_removed = F.size(lines).cast("long").alias("n_lines"), F.coalesce(F.size(gone), F.lit(0)).cast("long").alias("n_removed")
     return whole.select(*[text if c == "text" else F.col(f"`{c}`") for c in names if c not in ("n_lines", "n_removed")], n_lines, n_removed)
 
 

@@ -202,6 +202,20 @@ def test_lines(docs, rows, none):
     assert line_dedup.dedup(docs).count() == len(rows) and line_dedup.dedup(none).count() == 0
 
 
+def test_lines_of_a_long_text_and_clashing_names(spark):
+    """A text of very many lines takes one split, and columns of any name keep their values."""
+    run = "alpha beta\ngamma delta\nepsilon zeta"
+    body = [f"line {i} of a long text" for i in range(60_000)]
+    extra = ["_d", "_h", "_w", "_wd", "_gone", "n_lines", "n_removed", "first", "f"]
+    texts = [(1, run), (2, "\n".join([*body, *run.split("\n")])), (3, None), (None, "alone")]
+    docs = spark.createDataFrame([(*t, *[f"{c}!" for c in extra]) for t in texts], "doc_id long, text string, " + ", ".join(f"{c} string" for c in extra))
+    out = line_dedup.dedup(docs, counts=False)
+    assert out.columns == docs.columns
+    got = {r.doc_id: r for r in out.collect()}
+    assert [got[i].text for i in (1, 2, 3, None)] == [run, "\n".join(body), None, "alone"]
+    assert all(r[c] == f"{c}!" for r in got.values() for c in extra)
+
+
 def test_language_model(docs, rows, none):
     low = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     tokens = [WORD.findall((r[1] or "").translate(low)) + [None] for r in rows]
