@@ -15,7 +15,7 @@ def _cut(lo: np.ndarray, hi: np.ndarray, mass: np.ndarray, k: int) -> np.ndarray
     targets = after[-1] * np.arange(k + 1) / k
     at = np.minimum(np.searchsorted(after, targets * (1 - 1e-15)), len(mass) - 1)
     inside = np.clip((targets - (after[at] - mass[at])) / mass[at], 0, 1)
-    edges = lo[at] + inside * (hi[at] - lo[at])
+    edges = np.minimum(lo[at] + inside * (hi[at] - lo[at]), hi[at])  # rounding may not pass the piece's end
     edges[0], edges[-1] = lo[0], hi[-1]
     return np.maximum.accumulate(edges)
 

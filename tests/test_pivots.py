@@ -34,6 +34,11 @@ def test_union_keeps_mass_and_ends_and_commutes(a, b):
     assert all(x <= y for x, y in zip(one.edges, one.edges[1:], strict=False))
 
 
+def test_last_edge_is_the_greatest_key():
+    p, q = pivots.bootstrap_pivots([256.891, 769.188], 16), pivots.bootstrap_pivots([769.188], 16)
+    assert pivots.union_pivots([p, q], 16).edges[-1] == 769.188
+
+
 def test_atoms_collapse_and_tables_refuse_equal_bounds():
     p = pivots.bootstrap_pivots([0.0] * 90 + list(np.arange(1, 11)), 16)
     table = pivots.resample(p, 8)
