@@ -26,8 +26,8 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without later copies of runs of three lines or more. Texts left empty stay as rows."""
-    return _with_length(line_dedup.dedup(docs, counts=False), docs.columns)
+    """Texts without later copies of any line, alone or in a run. Texts left empty stay as rows."""
+    return _with_length(line_dedup.dedup(docs, gram=1, window=1, counts=False), docs.columns)
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -59,3 +59,13 @@ def test_pipeline(spark):
     assert kept > 0
     packed = corpus_pipeline.STAGES[-1][1](spark, docs, sf)
     assert packed.select("doc_id").distinct().count() == kept
+
+
+def test_line_stage_takes_single_lines_and_short_texts(spark):
+    """A paragraph among other neighbours, copies of a text of one line, and runs: only the first of each line stays."""
+    passage = "one paragraph that many pages repeat word for word"
+    texts = [(1, f"alpha\n{passage}\nbeta"), (2, f"gamma\n\n{passage}\n\ndelta"), (3, "a text of one line"), (4, "a text of one line"), (5, f"beta\n{passage}"), (6, None), (7, f"x\n{passage}\n{passage}\ny")]
+    docs = spark.createDataFrame([(i, t, len(t or "")) for i, t in texts], "doc_id long, text string, n_chars long")
+    got = {r.doc_id: (r.text, r.n_chars) for r in corpus_pipeline.line_stage(spark, docs, "").collect()}
+    want = {1: texts[0][1], 2: "gamma\n\n\ndelta", 3: texts[2][1], 4: "", 5: "", 7: "x\ny"}
+    assert got == {i: (t, len(t)) for i, t in want.items()} | {6: (None, None)}
