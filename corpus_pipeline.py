@@ -31,11 +31,19 @@ def line_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicate_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the least doc_id, of each group of near copies."""
+    """One row of each group of near copies, and all rows without words. Of a group the row of the least doc_id stays,
+    null last; rows of one doc_id follow by their set of shingles and their place."""
     ship(spark)
-    groups = jaccard.join(docs)
-    kept = groups.filter(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    return docs.join(kept, docs.doc_id.eqNullSafe(kept.kept_id), "left_semi")
+    row = "_row"
+    while any(c.lower() == row for c in docs.columns):
+        row += "_"
+    # written with the rows: a place that is counted again may differ
+    placed = staged(docs.withColumn(row, F.monotonically_increasing_id()), "rows")
+    groups = staged(jaccard.join(placed, row=row).select("doc_id", "set_id", "row_id", "root"), "members")
+    first = F.min(F.struct(F.col("doc_id").isNull(), "doc_id", "set_id", "row_id"))
+    kept = groups.filter("root is not null").groupBy("root").agg(first.alias("first")).select("first.row_id")
+    kept = kept.unionByName(groups.filter("root is null").select("row_id"))
+    return placed.join(kept, placed[row] == kept.row_id, "left_semi").drop(row)
 
 
 def substring_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

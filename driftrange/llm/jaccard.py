@@ -199,21 +199,25 @@ def _dealt(rows, key: str, parts):
     return rows.withColumn("lo", F.least("chunk", "other")).withColumn("hi", F.greatest("chunk", "other")).drop("parts", "other")
 
 
-def join(docs, threshold: float = 0.8, width: int = 5, tolerance: float = TOLERANCE, chunk: int = 512):
+def join(docs, threshold: float = 0.8, width: int = 5, tolerance: float = TOLERANCE, chunk: int = 512, row: str | None = None):
     """A row per document: doc_id, class_id (least doc_id it is connected with by links), set_id, n_links (other
-    documents at or over the threshold, copies included)."""
+    documents at or over the threshold, copies included). With ``row``, a long column of ``docs`` that tells its rows
+    apart, also row_id and root: one root for a class, whatever its doc_ids are, and null for texts without words."""
     from pyspark.sql import functions as F
 
-    docs = docs.select("doc_id", "text")
+    signed_schema, own = "doc_id long, sid long, sign binary", []
+    if row:
+        docs, signed_schema, own = docs.withColumn("row_id", F.col(row)), signed_schema + ", row_id long", ["row_id"]
+    docs = docs.select("doc_id", "text", *own)
     least = least_matches(threshold, tolerance)
 
     def sketch(rows, texts):
         flat, begins = shingles(texts, width)
         ids = set_ids(flat, begins)
         signs = [signature(flat[a:b]).tobytes() if b > a else None for a, b in zip(begins[:-1], begins[1:], strict=True)]
-        return pa.RecordBatch.from_pydict({"doc_id": rows.column("doc_id"), "sid": pa.array(ids, pa.int64()), "sign": pa.array(signs, pa.binary())})
+        return pa.RecordBatch.from_pydict({"doc_id": rows.column("doc_id"), "sid": pa.array(ids, pa.int64()), "sign": pa.array(signs, pa.binary())} | {c: rows.column(c) for c in own})
 
-    signed = staged(docs.mapInArrow(lambda batches: _per_text(batches, sketch), "doc_id long, sid long, sign binary"), "signatures")
+    signed = staged(docs.mapInArrow(lambda batches: _per_text(batches, sketch), signed_schema), "signatures")
     classes = staged(signed.filter("sign is not null").groupBy("sid").agg(F.count("*").alias("weight"), F.min("doc_id").alias("first_doc"), F.max("sign").alias("sign")), "classes")
 
     def buckets(batches):
@@ -271,6 +275,7 @@ def join(docs, threshold: float = 0.8, width: int = 5, tolerance: float = TOLERA
     roots = components(verified.select("sid", "root"), "sid", "root")
     placed = classes.select("sid", "weight", "first_doc").join(links, "sid", "left").join(roots.withColumnRenamed("node", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
     heads = placed.groupBy("root").agg(F.min("first_doc").alias("class_id"))
-    placed = placed.join(heads, "root").select("sid", "class_id", (F.col("weight") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
-    alone = signed.filter("sign is null").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(None).cast("long").alias("set_id"), F.lit(0).cast("long").alias("n_links"))
-    return signed.filter("sign is not null").join(placed, "sid").select("doc_id", "class_id", F.col("sid").alias("set_id"), "n_links").unionByName(alone)
+    root = ["root"] if row else []
+    placed = placed.join(heads, "root").select("sid", "class_id", (F.col("weight") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"), *root)
+    alone = signed.filter("sign is null").select("doc_id", F.col("doc_id").alias("class_id"), F.lit(None).cast("long").alias("set_id"), F.lit(0).cast("long").alias("n_links"), *own, *[F.lit(None).cast("long").alias(c) for c in root])
+    return signed.filter("sign is not null").join(placed, "sid").select("doc_id", "class_id", F.col("sid").alias("set_id"), "n_links", *own, *root).unionByName(alone)

@@ -69,3 +69,18 @@ def test_line_stage_takes_single_lines_and_short_texts(spark):
     got = {r.doc_id: (r.text, r.n_chars) for r in corpus_pipeline.line_stage(spark, docs, "").collect()}
     want = {1: texts[0][1], 2: "gamma\n\n\ndelta", 3: texts[2][1], 4: "", 5: "", 7: "x\ny"}
     assert got == {i: (t, len(t)) for i, t in want.items()} | {6: (None, None)}
+
+
+def test_near_duplicates_choose_rows(spark):
+    """A repeated row, null ids and two texts under one id: one row of each class stays, and its words reach the end."""
+    from driftrange.llm.shared import staged
+
+    say = lambda name, n=60: " ".join(f"{name}{i}" for i in range(n))
+    rows = [(1, say("a")), (1, say("a")), (2, say("b")), (2, say("c")), (3, say("b") + " tail"), (None, say("d")), (None, say("d") + " tail"), (None, say("e")), (4, say("e")), (None, None), (5, ""), (5, "")]
+    docs = staged(spark.createDataFrame(rows, "doc_id long, text string"), "chosen")
+    near = staged(corpus_pipeline.near_duplicate_stage(spark, docs, ""), "near")
+    assert near.columns == docs.columns
+    got = sorted(map(tuple, near.collect()), key=str)
+    assert sum(i is None and (t or "").startswith("d0") for i, t in got) == 1
+    assert [r for r in got if not (r[1] or "").startswith("d0")] == sorted([(1, say("a")), (2, say("b")), (2, say("c")), (4, say("e")), (None, None), (5, ""), (5, "")], key=str)
+    assert sorted(r.text or "" for r in corpus_pipeline.substring_stage(spark, near, "").collect()) == sorted(t or "" for _, t in got)
