@@ -2,14 +2,17 @@
 
 Words are known by 64-bit fingerprints. Each block sends its distinct words to hash buckets, which count them over
 all training documents, give them dense ids (frequent words first) and answer with id and count. Blocks then send
-their distinct word pairs to buckets of the left word. A bucket counts them, builds its shard of the trie (levels
-of Elias-Fano sequences and quantised probabilities in one flat byte string, memory-mappable), and answers every pair it
-was asked for by a successor search in the left word's range. A document's score is summed in its block.
-
-Smoothing: interpolated absolute discounting, P(w | h) = max(c(h w) - D, 0) / c(h) + D T(h) / c(h) P(w) with T(h)
-the number of distinct followers, and P(w) = (c(w) - D1) / N for known words, D1 V / N for all unknown ones. Discounts
-n1 / (n1 + 2 n2) come from counts of counts, of the whole corpus for words and of a bucket for pairs. The discounted parts and back-off weights are kept as
-8-bit codes on a logarithmic scale (steps of 1/32 in log2), so that a score is within 0.01 in log10 a token of the unquantised one.
+their distinct n-grams of 2 to ``order`` words to buckets of the context (all words but the last). A bucket counts them,
+builds its shard of the trie (levels of Elias-Fano sequences and quantised probabilities in one flat byte string,
+memory-mappable), and answers every n-gram it was asked for by a successor search down the levels. A document's score is
+summed in its block.
+
+Smoothing: interpolated absolute discounting, P(w | h) = max(c(h w) - D, 0) / c(h) + D T(h) / c(h) P(w | h') with c(h) the
+times h has a follower, T(h) the number of distinct followers, h' the context without its first word, and P(w) =
+(c(w) - D1) / N for known words, D1 V / N for all unknown ones. A text's first words have the context there is, which begins
+with one end token. Discounts n1 / (n1 + 2 n2) come from counts of counts, of the whole corpus for words and of a bucket
+for each longer length, unless one is given. The discounted parts and back-off weights are kept as 16-bit codes on a
+logarithmic scale (steps of 1/32 in log2), so that each is within 0.005 in log10 of the unquantised one.
 
 Defined cases: null and empty texts hold the end token alone; repeated rows count again; a null doc_id is in training
 (its checksum is taken as 1); extra columns are left out.
@@ -116,11 +119,10 @@ class Trie:
         """grams[k]: sorted distinct rows of k + 1 word ids (< universe), each one's prefix present in grams[k - 1];
         probabilities[k]: one for each; backoff[k]: weights of the grams of level k (but the last)."""
         ids, pointers, above = [], [], None
-        for k, rows in enumerate(grams):
+        for k, (rows, parent) in enumerate(zip(grams, _parents(grams, universe), strict=True)):
             if k == 0:
                 ids.append(EliasFano.build(rows[:, 0], universe))
             else:
-                parent = _row_index(above, rows[:, :-1])
                 ids.append(EliasFano.build(rows[:, -1].astype(np.uint64) + parent.astype(np.uint64) * _U(universe), max(1, len(above)) * universe))
                 counts = np.bincount(parent, minlength=len(above))
                 pointers.append(EliasFano.build(np.concatenate([[0], np.cumsum(counts)]), len(rows) + 1))
@@ -178,13 +180,27 @@ class Trie:
         return cls(universe, ids, pointers, values, [b for b in backoff if len(b)])
 
 
-def _row_index(sorted_rows: np.ndarray, rows: np.ndarray) -> np.ndarray:
-    """Index of each row in sorted distinct rows that hold it."""
-    if rows.shape[1] == 1:
-        return np.searchsorted(sorted_rows[:, 0], rows[:, 0])
-    both = np.concatenate([sorted_rows, rows])
-    _, inverse = np.unique(both, axis=0, return_inverse=True)
-    return inverse.reshape(-1)[len(sorted_rows) :]
+def _parents(grams: list[np.ndarray], universe: int) -> list[np.ndarray | None]:
+    """For each level the place of its rows' prefixes in the level above; none for the first."""
+    keys, out = [grams[0][:, 0].astype(np.uint64)], [None]
+    for rows in grams[1:]:
+        node = np.searchsorted(keys[0], rows[:, 0].astype(np.uint64))
+        for j in range(1, rows.shape[1] - 1):
+            node = np.searchsorted(keys[j], node.astype(np.uint64) * _U(universe) + rows[:, j].astype(np.uint64))
+        out.append(node)
+        keys.append(node.astype(np.uint64) * _U(universe) + rows[:, -1].astype(np.uint64))
+    return out
+
+
+def _distinct(rows: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Sorted distinct rows, the sums of their counts, and the place of each given row among them."""
+    order = np.lexsort(rows.T[::-1])
+    rows = rows[order]
+    new = np.ones(len(rows), bool)
+    new[1:] = (rows[1:] != rows[:-1]).any(axis=1)
+    inverse = np.empty(len(rows), np.int64)
+    inverse[order] = np.cumsum(new) - 1
+    return rows[new], np.add.reduceat(counts[order], np.flatnonzero(new)) if len(rows) else counts, inverse
 
 
 def lowered(column: pa.Array) -> pa.Array:
@@ -253,8 +269,9 @@ def _replies(table: pa.Table) -> dict[int, bytes]:
     return dict(zip(table.column("bucket").to_pylist(), tk.one(table, "body").to_pylist(), strict=True)) if table.num_rows else {}
 
 
-def score(docs, modulus: int = 10):
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every whole text."""
+def score(docs, modulus: int = 10, order: int = 3, discount: float | None = None):
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of every whole text, under a model of
+    ``order`` words (2 at least)."""
     from pyspark.sql import functions as F
 
     docs = docs.select("doc_id", "text")
@@ -308,46 +325,62 @@ def score(docs, modulus: int = 10):
                 ids[a:z], counts[a:z] = _unvarint(one), _unvarint(two)
         return ids, counts
 
-    def pairs_of(block: _Block, ids: np.ndarray):
-        """Sorted distinct pairs (left id, right id), times in training, and each token's pair. A text begins after an end token."""
-        left = np.empty_like(block.at)
-        left[1:] = block.at[:-1]
-        left[block.first[:-1]] = np.searchsorted(block.words, _END)
-        key = (tk.mix(ids.astype(np.uint64)) % _U(n)).astype(np.int64)
-        by_key, by_id = np.lexsort((ids, key)), np.argsort(ids)
-        place, rank = np.empty(len(ids), np.uint64), np.empty(len(ids), np.uint64)
-        place[by_key] = rank[by_id] = np.arange(len(ids), dtype=np.uint64)
-        both, of = np.unique((place[left] << _U(32)) | rank[block.at], return_inverse=True)
-        a, b = by_key[both >> _U(32)], by_id[both & _U(0xFFFFFFFF)]
-        return key[a], ids[a], ids[b], np.bincount(of[block.train], minlength=len(both)), of
-
-    def ask_pairs(texts: pa.Table, answers: pa.Table) -> pa.Table:
+    def grams_of(block: _Block, ids: np.ndarray):
+        """For 2 .. order words: of each distinct n-gram, sorted by bucket and context, the bucket, word ids and times in
+        training, and of each token the n-gram that ends there (-1: the text begins too late). A text begins after an end token."""
+        by_id, rank = np.argsort(ids), np.empty(len(ids), np.uint64)
+        rank[by_id] = np.arange(len(ids), dtype=np.uint64)
+        since = np.arange(len(block.at)) - np.repeat(block.first[:-1], np.diff(block.first))
+        rows, key, of = ids[:, None], tk.mix(ids.astype(np.uint64)), block.at
+        for words in range(2, order + 1):
+            before = np.empty_like(of)
+            before[1:] = of[:-1]
+            if words == 2:
+                before[block.first[:-1]] = np.searchsorted(block.words, _END)
+            at, bucket = np.flatnonzero(since >= words - 2), (key % _U(n)).astype(np.int64)
+            by_key = np.lexsort((ids, bucket)) if words == 2 else np.argsort(bucket, kind="stable")
+            place = np.empty(len(by_key), np.uint64)
+            place[by_key] = np.arange(len(by_key), dtype=np.uint64)
+            both, inverse = np.unique((place[before[at]] << _U(32)) | rank[block.at[at]], return_inverse=True)
+            context, last = by_key[both >> _U(32)], by_id[both & _U(0xFFFFFFFF)]
+            of = np.full(len(block.at), -1, np.int64)
+            of[at] = inverse
+            rows, key = np.column_stack([rows[context], ids[last]]), tk.mix(key[context] * _U(0x9E3779B97F4A7C15) + ids[last].astype(np.uint64))
+            yield bucket[context], rows, np.bincount(inverse[block.train[at]], minlength=len(both)), of
+
+    def ask_grams(texts: pa.Table, answers: pa.Table) -> pa.Table:
         out = []
         for number, body in zip(texts.column("block").to_pylist(), texts.column("body").to_pylist(), strict=True):
             block = _Block(tk.from_ipc(body), modulus)
             ids, _ = words_of(block, _replies(answers))
-            key, left, right, counts, _ = pairs_of(block, ids)
-            edges, rows = np.searchsorted(key, np.arange(n + 1)), []
-            for b in range(n):
-                a, z = edges[b], edges[b + 1]
-                if z > a:
-                    rows.append((b, _join(_varint(np.diff(left[a:z], prepend=0)), _varint(right[a:z]), _varint(counts[a:z]))))
-            out.append(_rows(number, rows))
+            bodies = [[] for _ in range(n)]
+            for key, grams, counts, _ in grams_of(block, ids):
+                edges = np.searchsorted(key, np.arange(n + 1))
+                for b in range(n):
+                    own = grams[edges[b] : edges[b + 1]]
+                    bodies[b].append(_join(_varint(np.diff(own[:, 0], prepend=0)), *[_varint(c) for c in own.T[1:]], _varint(counts[edges[b] : edges[b + 1]])) if len(own) else b"")
+            out.append(_rows(number, [(b, _join(*x)) for b, x in enumerate(bodies) if any(x)]))
         return pa.Table.from_batches(out) if out else pa.table({"block": pa.array([], pa.int64()), "bucket": pa.array([], pa.int32()), "body": pa.array([], pa.binary())})
 
     def shard(table: pa.Table) -> pa.Table:
-        sent = [[_unvarint(p).astype(np.int64) for p in _parts(x, 3)] for x in tk.one(table, "body").to_pylist()]
-        left, right = np.concatenate([np.cumsum(s[0]) for s in sent]), np.concatenate([s[1] for s in sent])
-        counts = np.concatenate([s[2] for s in sent])
-        trie = build_shard(left, right, counts, universe)
+        sent = [_parts(x, order - 1) for x in tk.one(table, "body").to_pylist()]
+        asked, places = [], []
+        for k in range(order - 1):
+            parts = [[_unvarint(p).astype(np.int64) for p in _parts(x[k], k + 3)] if x[k] else [np.zeros(0, np.int64)] * (k + 3) for x in sent]
+            columns = [np.concatenate([np.cumsum(p[c]) if c == 0 else p[c] for p in parts]) for c in range(k + 2)]
+            rows, counts, inverse = _distinct(np.stack(columns, axis=1), np.concatenate([p[-1] for p in parts]))
+            asked.append((rows, counts))
+            places.append(np.split(inverse, np.cumsum([len(p[-1]) for p in parts])[:-1]))
+        trie = build_shard(asked, universe, discount)
         trie = Trie.from_bytes(trie.to_bytes())
-        bodies = []
-        for first, second, _ in sent:
-            root, node = trie.find(np.stack([np.cumsum(first), second], axis=1))
-            share = np.where(node >= 0, trie.values[1][node] if len(trie.values[1]) else 0, 0)
-            # a left word that training never followed backs off with weight one
-            weight = np.where(root >= 0, trie.backoff[0][root] if len(trie.backoff) else 1, 1)
-            bodies.append(tk.pack(np.concatenate([share, weight]).astype("<u2").tobytes()))
+        codes = []
+        for k, (rows, _) in enumerate(asked):
+            nodes = trie.find(rows)
+            share = np.where(nodes[-1] >= 0, trie.values[k + 1][nodes[-1]], 0) if len(trie.values[k + 1]) else np.zeros(len(rows))
+            # a context that training never followed backs off with weight one
+            weight = np.where(nodes[-2] >= 0, trie.backoff[k][nodes[-2]], 1) if k < len(trie.backoff) else np.ones(len(rows))
+            codes.append((share.astype("<u2"), weight.astype("<u2")))
+        bodies = [tk.pack(np.concatenate([c[place[i]] for pair, place in zip(codes, places, strict=True) for c in pair]).tobytes()) for i in range(len(sent))]
         return pa.table({"block": table.column("block"), "bucket": table.column("bucket"), "body": pa.array(bodies, pa.binary())})
 
     def finish(texts: pa.Table, answers: pa.Table) -> pa.Table:
@@ -357,18 +390,22 @@ def score(docs, modulus: int = 10):
             table = tk.from_ipc(body)
             block = _Block(table, modulus)
             ids, counts = words_of(block, words)
-            key, left, _, _, of = pairs_of(block, ids)
-            share, weight = np.zeros(len(key)), np.zeros(len(key))
-            edges = np.searchsorted(key, np.arange(n + 1))
-            for b in range(n):
-                a, z = edges[b], edges[b + 1]
-                if z > a:
-                    codes = np.frombuffer(tk.unpack(said[b]), "<u2")
-                    share[a:z], weight[a:z] = restore(codes[: z - a]), restore(codes[z - a :])
             known = counts > 0
             word = np.where(known, (counts - d1) / max(total, 1), max(d1 * distinct, 1e-9) / max(total, 1)) if total else np.ones(len(counts))
             base = np.log10((counts + 0.1) / (total + 0.1 * (distinct + 1)))
-            p = np.log10(np.minimum(share[of] + weight[of] * word[block.at], 1.0))
+            p, codes, read = word[block.at], {b: np.frombuffer(tk.unpack(x), "<u2") for b, x in said.items() if b < 1 << 30}, np.zeros(n, np.int64)
+            for key, _, _, of in grams_of(block, ids):
+                share, weight = np.zeros(len(key)), np.zeros(len(key))
+                edges = np.searchsorted(key, np.arange(n + 1))
+                for b in range(n):
+                    a, z = edges[b], edges[b + 1]
+                    if z > a:
+                        own = codes[b][read[b] : read[b] + 2 * (z - a)]
+                        share[a:z], weight[a:z] = restore(own[: z - a]), restore(own[z - a :])
+                        read[b] += 2 * (z - a)
+                at = np.flatnonzero(of >= 0)
+                p[at] = share[of[at]] + weight[of[at]] * p[at]
+            p = np.log10(np.minimum(p, 1.0))
             sums = lambda x: np.add.reduceat(x, block.first[:-1])  # noqa: E731  every document holds a token
             k = len(block.held)
             out.append(pa.table({
@@ -378,23 +415,25 @@ def score(docs, modulus: int = 10):
         return pa.concat_tables(out) if out else empty
 
     empty = pa.table({"doc_id": pa.array([], pa.int64()), "held_out": pa.array([], pa.bool_()), "n_tokens": pa.array([], pa.int64()), "n_known": pa.array([], pa.int64()), "train_tokens": pa.array([], pa.int64()), "base_score": pa.array([], pa.float64()), "score": pa.array([], pa.float64())})
-    pairs = texts.groupBy("block").cogroup(told.groupBy("block")).applyInArrow(ask_pairs, _ROW).groupBy("bucket").applyInArrow(shard, _ROW)
-    both = pairs.unionByName(told.withColumn("bucket", F.col("bucket") + F.lit(1 << 30)))
+    grams = texts.groupBy("block").cogroup(told.groupBy("block")).applyInArrow(ask_grams, _ROW).groupBy("bucket").applyInArrow(shard, _ROW)
+    both = grams.unionByName(told.withColumn("bucket", F.col("bucket") + F.lit(1 << 30)))
     return texts.groupBy("block").cogroup(both.groupBy("block")).applyInArrow(finish, "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
 
 
-def build_shard(left: np.ndarray, right: np.ndarray, counts: np.ndarray, universe: int) -> Trie:
-    """The trie of word pairs of one bucket from (left, right, times), pairs given any number of times."""
-    order = np.lexsort((right, left))
-    a, b, c = left[order], right[order], counts[order]
-    new = np.ones(len(a), bool)
-    new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
-    c = np.add.reduceat(c, np.flatnonzero(new)) if len(c) else c
-    a, b = a[new][c > 0], b[new][c > 0]
-    c = c[c > 0]
-    once, twice = int((c == 1).sum()), int((c == 2).sum())
-    d = min(max(once / (once + 2 * twice) if once + twice else 0.5, 0.01), 0.99)
-    roots, at = np.unique(a, return_inverse=True)
-    total, kinds = np.bincount(at, weights=c), np.bincount(at)
-    grams = [roots[:, None], np.stack([a, b], axis=1)]
-    return Trie.build(grams, [np.ones(len(roots)), (c - d) / total[at] if len(c) else c.astype(float)], [d * kinds / total if len(roots) else total], universe)
+def build_shard(asked: list[tuple[np.ndarray, np.ndarray]], universe: int, discount: float | None = None) -> Trie:
+    """The trie of one bucket. ``asked[k]``: sorted distinct n-grams of k + 2 words whose context is dealt here, and their
+    times in training. A context of a longer n-gram is a node too, with no share of its own where it is counted elsewhere."""
+    times = [(rows[c > 0], c[c > 0]) for rows, c in asked]
+    for k in range(len(times) - 2, -1, -1):
+        (rows, c), above = times[k], times[k + 1][0][:, :-1]
+        times[k] = _distinct(np.concatenate([rows, above]), np.concatenate([c, np.zeros(len(above), c.dtype)]))[:2]
+    grams = [np.unique(times[0][0][:, 0])[:, None], *[rows for rows, _ in times]]
+    shares, backoff = [np.ones(len(grams[0]))], []
+    for above, up, (_, c) in zip(grams, _parents(grams, universe)[1:], times, strict=False):
+        own = c > 0
+        once, twice = int((c == 1).sum()), int((c == 2).sum())
+        d = min(max(once / (once + 2 * twice) if once + twice else 0.5, 0.01), 0.99) if discount is None else discount
+        total, kinds = np.bincount(up, weights=c, minlength=len(above)), np.bincount(up[own], minlength=len(above))
+        shares.append(np.where(own, (c - d) / np.maximum(total, 1)[up], 0.0))
+        backoff.append(np.where(total > 0, d * kinds / np.maximum(total, 1), 1.0))
+    return Trie.build(grams, shares, backoff, universe)

@@ -231,6 +231,34 @@ def test_language_model(docs, rows, none):
     assert lm.score(none).count() == 0
 
 
+@pytest.mark.parametrize("order", [2, 3, 4])
+def test_language_model_of_any_order_equals_brute_force(docs, rows, order):
+    low, d = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"), 0.5
+    tokens = [[None] + WORD.findall((r[1] or "").translate(low)) + [None] for r in rows]
+    train = [x for r, x in zip(rows, tokens, strict=True) if crc32(str(r[0]).encode()) % 10]
+    words = collections.Counter(t for x in train for t in x[1:])
+    ones, twos = (sum(c == k for c in words.values()) for k in (1, 2))
+    d1 = min(max(ones / (ones + 2 * twos), 0.01), 0.99)
+    follow = collections.defaultdict(collections.Counter)
+    for x in train:
+        for n in range(2, order + 1):
+            for i in range(len(x) - n + 1):
+                follow[tuple(x[i : i + n - 1])][x[i + n - 1]] += 1
+
+    def p(context, word):
+        if not context:
+            return (words[word] - d1) / words.total() if words[word] else d1 * len(words) / words.total()
+        f, below = follow.get(context), p(context[1:], word)
+        return below if f is None else max(f[word] - d, 0) / f.total() + d * len(f) / f.total() * below
+
+    got = {r.doc_id: r for r in lm.score(docs, order=order, discount=d).collect()}
+    for r, x in zip(rows, tokens, strict=True):
+        want = sum(np.log10(min(p(tuple(x[max(0, i - order + 1) : i]), x[i]), 1)) for i in range(1, len(x)))
+        assert got[r[0]].score == pytest.approx(want, abs=0.005 * (order - 1) * (len(x) - 1))
+    if order == 3:
+        assert lm.score.__defaults__[1] == order
+
+
 def test_trie_of_three_levels(tmp_path):
     r = np.random.default_rng(3)
     three = np.unique(r.integers(0, 30, (500, 3)), axis=0)
