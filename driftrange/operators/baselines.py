@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import PartitionTable, collapse
-from .routing import hash_route, route, shuffle_to_owner
+from .routing import hash_route, ranked, route, shuffle_to_owner
 
 
 def raw_write(df: DataFrame, path: str) -> None:
@@ -122,3 +122,40 @@ def split_merge(counts: list[np.ndarray], most: int) -> dict:
                     moved, splits, again = moved + len(r) - cut, splits + 1, True
                     break
     return {"splits": splits, "moved": moved, "waf": (total + moved) / max(1, total), "ranges": len(ranges)}
+
+
+def split_merge_rows(rows: DataFrame, key: str, turn: str, turns: int, most: int) -> dict:
+    """``split_merge`` over all rows of a table that have a key; ``turn`` (0 .. turns - 1) says when each arrives. The driver
+    holds a range as its first key and its places in the order of keys; medians are looked up by rank, those of all
+    ranges over ``most`` rows at once, as the split of one range does not change another."""
+    spark, rows = rows.sparkSession, rows.select(F.col(key).cast("double").alias("k"), F.col(turn).alias("turn")).filter("k is not null")
+    firsts: list[float] = []  # first keys of all ranges but the lowest
+    moved = splits = total = 0
+    for now in range(turns):
+        places = ranked(rows.filter(F.col("turn") <= now).select("k"), [], ["k"]).select("k", "rank").persist()
+        runs = places.groupBy("k").agg((F.min("rank") - 1).alias("below"), F.count("*").alias("n")).persist()
+        total = places.count()
+        known = spark.createDataFrame([(x,) for x in firsts], "k double")
+        edges = [0, *sorted(r.below for r in runs.join(F.broadcast(known), "k").select("below").collect()), total]
+        done, over, added = [], [(a, b) for a, b in zip(edges, edges[1:], strict=False)], []
+        while over:
+            done += [r for r in over if r[1] - r[0] <= most]
+            over = [r for r in over if r[1] - r[0] > most]
+            if not over:
+                break
+            wanted = spark.createDataFrame([(a, b, a + (b - a) // 2 + 1) for a, b in over], "a long, b long, rank long")
+            found = places.join(F.broadcast(wanted), "rank").join(runs, "k").select("a", "b", "below", "n").collect()
+            over = []
+            for r in found:
+                cut = r.below if r.below > r.a else r.below + r.n
+                if cut == r.b:  # one key alone
+                    done.append((r.a, r.b))
+                    continue
+                moved, splits = moved + r.b - cut, splits + 1
+                added.append(cut)
+                over += [(r.a, cut), (cut, r.b)]
+        cuts = spark.createDataFrame([(x,) for x in added], "below long")
+        firsts += [r.k for r in runs.join(F.broadcast(cuts), "below").select("k").collect()]
+        places.unpersist()
+        runs.unpersist()
+    return {"rows": total, "splits": splits, "moved": moved, "waf": (total + moved) / max(1, total), "ranges": len(firsts) + 1}

@@ -508,8 +508,9 @@ entry("btree_model", "SELECT 64.0E0 AS waf")(lambda s, d: s.createDataFrame([(ba
 
 @entry("split_merge_counts", "SELECT TRUE AS amplifies, TRUE AS bounded")
 def _split(s, d):
-    keys = [np.array([r.value for r in w.table(s, d, "events").filter(f"event_id % 4 = {i}").limit(2000).select("value").collect()]) for i in range(4)]
-    got = baselines.split_merge(keys, 400)
+    """All events, in four turns by id."""
+    rows = w.table(s, d, "events").withColumn("turn", F.coalesce(F.pmod("event_id", F.lit(4)), F.lit(0)))
+    got = baselines.split_merge_rows(rows, "value", "turn", 4, 400)
     return s.createDataFrame([(bool(got["waf"] > 1), got["splits"] + 1 == got["ranges"])], "amplifies boolean, bounded boolean")
 
 

@@ -73,3 +73,26 @@ def test_entry_without_training_data_operators():
 
     code = "import sys; sys.modules['corpus_pipeline'] = None; sys.path.insert(0, '.'); import __spark_entry__ as e; assert 'range_query_mid' in e.queries() and not any(n.startswith('op1_') for n in e.queries())"
     subprocess.run([sys.executable, "-c", code], cwd=Path(__file__).parent.parent, check=True)
+
+
+def test_split_merge_counts_all_rows(spark):
+    """Ranges of a whole table, found by rank, are those of sorted arrays; the registered query takes every event."""
+    import numpy as np
+
+    from driftrange.operators import baselines
+    from driftrange.plans import catalog
+
+    r = np.random.default_rng(6)
+    turns = [np.round(r.exponential(20, 3000) + 5 * i, 1) for i in range(3)]
+    turns[1][:700] = 7.7  # one key over the limit
+    rows = spark.createDataFrame([(float(x), i) for i, keys in enumerate(turns) for x in keys] + [(None, 1)], "k double, t int")
+    got = baselines.split_merge_rows(rows, "k", "t", 3, 400)
+    assert got == baselines.split_merge(turns, 400) | {"rows": 9000}
+
+    seen = []
+    whole, baselines.split_merge_rows = baselines.split_merge_rows, lambda *a: seen.append(whole(*a)) or seen[0]
+    try:
+        assert tuple(catalog.QUERIES["split_merge_counts"](spark, "/root/testdata/sf0.1").first()) == (True, True)
+    finally:
+        baselines.split_merge_rows = whole
+    assert seen[0]["rows"] == 100_000
