@@ -16,6 +16,7 @@ from __future__ import annotations
 
 import os
 import re
+from unicodedata import is_normalized, normalize
 
 import numpy as np
 import pyarrow as pa
@@ -26,7 +27,7 @@ from . import textkit as tk
 _WHITE_SPACE = "".join(map(chr, [*range(9, 14), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]))
 _ODD = re.compile("[\x1c-\x1f]")
 _SPLIT = re.compile(f"[^{_WHITE_SPACE}]+")
-CACHE_WORDS = 700_000
+CACHE_WORDS = 2_000_000
 #: Text a block of the distinct-word table holds: its words are Python strings in one task.
 ENCODE_BLOCK_BYTES = 8 << 20
 
@@ -56,17 +57,53 @@ def load(json_text: str):
 
 
 def encode_words(tokenizer, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
-    """Lengths and flat ids of single words; some hundred words are encoded as one text and told apart by offsets."""
-    lengths, flat = np.zeros(len(words), np.int64), []
+    """Lengths and flat ids of single words."""
+    flat, lengths = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
     for low in range(0, len(words), 500):
         part = words[low : low + 500]
-        found = tokenizer.encode(" ".join(part), add_special_tokens=False)
-        flat.append(np.array(found.ids, np.uint32))
-        if found.ids:
-            begins = np.cumsum([0] + [len(w) + 1 for w in part[:-1]])
-            of = np.searchsorted(begins, np.array([a for a, _ in found.offsets]), side="right") - 1
-            lengths[low : low + len(part)] = np.bincount(of, minlength=len(part))
-    return lengths, np.concatenate(flat) if flat else np.zeros(0, np.uint32)
+        some, ids = _encode_joined(tokenizer, " ".join(part), len(part))
+        lengths.append(some)
+        flat.append(ids)
+    return np.concatenate(lengths), np.concatenate(flat)
+
+
+def _encode_joined(tokenizer, text: str, n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Lengths and flat ids of ``n`` words joined by one space, which the library encodes as one text. A piece stands for
+    as many bytes as its vocabulary entry has, so that words end where the bytes of their normal form do. Where
+    pieces and words do not end together, the library's offsets tell words apart."""
+    sizes = _sizes(tokenizer)
+    found = tokenizer.encode(text, add_special_tokens=False)
+    ids = np.array(found.ids, np.uint32)
+    if text.isascii():
+        plain = text.encode()
+    else:
+        plain = (text if is_normalized("NFC", text) else normalize("NFC", text)).lower().encode()
+    gaps = np.flatnonzero(np.frombuffer(plain, np.uint8) == 0x20)
+    if len(gaps) == n - 1:
+        ends = np.append(gaps, len(plain)) - np.arange(n)
+        pieces = np.cumsum(sizes[ids])
+        last = np.searchsorted(pieces, ends)
+        if len(ids) and pieces[-1] == ends[-1] and (pieces[last] == ends).all():
+            return np.diff(last + 1, prepend=0), ids
+    begins = np.cumsum([0] + [len(w) + 1 for w in text.split(" ")[:-1]])
+    of = np.searchsorted(begins, np.array([a for a, _ in found.offsets], np.int64), side="right") - 1
+    return np.bincount(of, minlength=n), ids
+
+
+_SIZES: dict = {}
+
+
+def _sizes(tokenizer) -> np.ndarray:
+    """Bytes that each id's piece stands for: a byte-level piece has one character for a byte, and perhaps a word end."""
+    if _SIZES.get("of") is not tokenizer:
+        suffix = getattr(tokenizer.model, "end_of_word_suffix", None) or ""
+        added = {x.content: len(x.content.encode()) for x in tokenizer.get_added_tokens_decoder().values()}
+        vocabulary = tokenizer.get_vocab()
+        out = np.zeros(max(vocabulary.values()) + 1, np.int64)
+        for piece, i in vocabulary.items():
+            out[i] = added.get(piece, len(piece.removesuffix(suffix)))
+        _SIZES.update(of=tokenizer, sizes=out)
+    return _SIZES["sizes"]
 
 
 def gather(flat: np.ndarray, begins: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -90,67 +127,170 @@ class _Numbers(dict):
         return number
 
 
+# Kinds of bytes: 0 white space, 1 letter, 2 digit, 3 other, 4 apostrophe, 5 bar, 6 beyond ASCII.
+_KIND = np.full(256, 3, np.uint8)
+_KIND[[9, 10, 11, 12, 13, 32]] = 0
+_KIND[[*range(65, 91), *range(97, 123)]] = 1
+_KIND[48:58] = 2
+_KIND[[39, 124]] = 4, 5
+_KIND[128:] = 6
+
+
+def _edges() -> tuple[np.ndarray, np.ndarray]:
+    """By 8 * kind of a byte + kind of the next: whether a unit begins at the next, and whether one ends at the first.
+
+    Between ASCII letters, digits and other signs the tokenizer always cuts; it does not always do so after an apostrophe, and
+    bars occur inside special tokens.
+    """
+    cuts = [(1, 2), (2, 1), (1, 3), (3, 1), (2, 3), (3, 2), (1, 4), (2, 4), (4, 2)]
+    begin, end = np.zeros(64, bool), np.zeros(64, bool)
+    for a in range(7):
+        for b in range(7):
+            cut = (a, b) in cuts
+            begin[8 * a + b] = b > 0 and (a == 0 or cut)
+            end[8 * a + b] = a > 0 and (b == 0 or cut)
+    return begin, end
+
+
+_BEGINS, _ENDS = _edges()
+
+
+def units(texts: tk.Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of the runs of bytes that the tokenizer encodes by themselves, and each text's first. A-Z becomes
+    a-z in ``texts`` where that changes no id: no mark can follow an ASCII letter before another ASCII byte, and a
+    slice that may hold the beginning of a special token stays as it is."""
+    data = texts.data
+    if not len(data):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(len(texts) + 1, np.int64)
+    kind = _KIND[data]
+    if not ((data[:-1] == 60) & (kind[1:] == 5)).any():
+        upper = (data >= 65) & (data <= 90)
+        upper[:-1] &= data[1:] < 128
+        texts.data = data = data + (upper.astype(np.uint8) << 5)
+    pair = kind[:-1] << 3
+    pair |= kind[1:]
+    begin, end = np.empty(len(data), bool), np.empty(len(data), bool)
+    begin[1:], end[:-1] = _BEGINS[pair], _ENDS[pair]
+    inner = texts.offsets[1:-1]
+    begin[texts.offsets[:-1][texts.offsets[:-1] < len(data)]] = True
+    end[inner[inner > 0] - 1] = True
+    begin[0] = end[-1] = True
+    begin &= kind > 0
+    end &= kind > 0
+    starts, ends = np.flatnonzero(begin), np.flatnonzero(end) + 1
+    return starts, ends, np.searchsorted(starts, texts.offsets)
+
+
+def _heads(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """The first eight bytes of each range, zeros after its end."""
+    held = np.concatenate([data, np.zeros(8, np.uint8)])
+    words = np.lib.stride_tricks.as_strided(held, (len(data) + 1, 8), (1, 1))[starts].view("<u8").reshape(-1)
+    return words & _MASKS[np.minimum(ends - starts, 8)]
+
+
+_MASKS = np.array([(1 << (8 * i)) - 1 for i in range(9)], np.uint64)
+
+
 class Encoder:
-    """Ids of whole texts with a bounded cache of words, for operators that only need ids at hand."""
+    """Ids of whole texts with a bounded cache, for operators that only need ids at hand.
+
+    Texts are cut into units (``units``) by array operations. A unit is looked up by a 64-bit hash and then by its length and
+    first eight bytes; units that are new, or that share a hash with another, are encoded by the library, many at a time.
+    """
 
     def __init__(self, json_text: str, limit: int | None = None):
         self.tokenizer, self.limit = load(json_text), limit
         self.clear()
 
     def clear(self) -> None:
-        self.hits = np.zeros(0, np.int64)
-        self.at, self.flat, self.begins, self.n, self.used = _Numbers(), np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0, 0
-
-    def _store(self, lengths: np.ndarray, ids: np.ndarray) -> None:
-        while self.used + len(ids) > len(self.flat):
-            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
-        while self.n + len(lengths) + 1 > len(self.begins):
-            self.begins = np.concatenate([self.begins, np.zeros_like(self.begins)])
-        self.flat[self.used : self.used + len(ids)] = ids
-        self.begins[self.n + 1 : self.n + len(lengths) + 1] = self.used + np.cumsum(lengths)
-        self.n, self.used = self.n + len(lengths), self.used + len(ids)
+        self.table, self.flat, self.begins, self.used = tk.Table(), np.zeros(1 << 16, np.uint32), np.zeros(1 << 14, np.int64), 0
+        self.marks, self.hits = np.zeros(1 << 14, np.uint64), np.zeros(1 << 14, np.int32)
+
+    def _store(self, hashes: np.ndarray, marks: np.ndarray, lengths: np.ndarray, ids: np.ndarray) -> None:
+        n, used = self.table.n, self.used + len(ids)
+        self.table.add(hashes)
+        if used > len(self.flat):
+            self.flat = np.concatenate([self.flat[: self.used], np.zeros(used, np.uint32)])
+        if self.table.n + 1 > len(self.begins):
+            more = np.zeros(self.table.n + 1, np.int64)
+            self.begins = np.concatenate([self.begins[: n + 1], more])
+            self.marks, self.hits = np.concatenate([self.marks[:n], more.view(np.uint64), more[:1].view(np.uint64)]), np.concatenate([self.hits[:n], np.zeros(len(more) + 1, np.int32)])
+        self.flat[self.used : used] = ids
+        self.begins[n + 1 : self.table.n + 1] = self.used + np.cumsum(lengths)
+        self.marks[n : self.table.n], self.hits[n : self.table.n] = marks, 0
+        self.used = used
 
     def _forget(self) -> None:
-        """Keep the words that were met three times or more; most others never come again."""
-        kept = np.flatnonzero(self.hits[: self.n] > 2)
-        if len(kept) > (self.limit or CACHE_WORDS) // 2:
-            return self.clear()
-        words = [None] * self.n
-        for word, i in self.at.items():
-            words[i] = word
+        """Keep the units that were met three times or more; most others never come again."""
+        limit = self.limit or CACHE_WORDS
+        kept = np.flatnonzero(self.hits[: self.table.n] > 2)
         ids, ends = gather(self.flat, self.begins, kept)
-        words = [words[i] for i in kept]
+        if len(kept) > limit // 2 or len(ids) > 4 * limit:
+            return self.clear()
+        hashes = np.zeros(self.table.n, np.uint64)
+        held = self.table.keys != 0
+        hashes[self.table.numbers[held]] = self.table.keys[held]
+        marks, ids = self.marks[kept], ids.copy()
         self.clear()
-        self.at.update(zip(words, range(len(words)), strict=True))
-        self._store(np.diff(ends, prepend=0), ids)
-        self.hits = np.full(len(words), 3)
-
-    def __call__(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-        """Flat ids, and begins by text."""
-        if self.n > (self.limit or CACHE_WORDS):
+        self._store(hashes[kept], marks, np.diff(ends, prepend=0), ids)
+        self.hits[: len(kept)] = 3
+
+    def _learn(self, texts: tk.Texts, hashes, marks, starts, ends, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Lengths and flat ids of the units ``at``."""
+        lengths, flat = [np.zeros(0, np.int64)], [np.zeros(0, np.uint32)]
+        sizes = ends[at] - starts[at] + 1
+        to = np.cumsum(sizes)
+        for low in range(0, len(at), 500):
+            own, z = at[low : low + 500], to[low : low + 500]
+            base = int(z[0] - sizes[low])
+            joined = np.full(int(z[-1]) - base, 0x20, np.uint8)
+            many = sizes[low : low + 500] - 1
+            inside = np.repeat(starts[own], many) + np.arange(many.sum()) - np.repeat(np.cumsum(many) - many, many)
+            places = np.ones(len(joined), bool)
+            places[z - base - 1] = False
+            joined[places] = texts.data[inside]
+            some, ids = _encode_joined(self.tokenizer, joined[:-1].tobytes().decode(), len(own))
+            lengths.append(some)
+            flat.append(ids)
+        return np.concatenate(lengths), np.concatenate(flat)
+
+    def __call__(self, column) -> tuple[np.ndarray, np.ndarray]:
+        """Flat ids, and begins by text, of an Arrow array or list of texts."""
+        if not isinstance(column, pa.Array):
+            column = pa.array(column, pa.large_string())
+        limit = self.limit or CACHE_WORDS
+        if self.table.n > limit or self.used > 8 * limit:
             self._forget()
-        words, counts = [], np.zeros(len(texts), np.int64)
-        for i, text in enumerate(texts):
-            if text:
-                found = split(text)
-                counts[i] = len(found)
-                words += found
-        at = np.fromiter(map(self.at.__getitem__, words), np.int64, len(words))
-        if self.at.new:
-            self._store(*encode_words(self.tokenizer, self.at.new))
-            self.at.new = []
-        met = np.bincount(at, minlength=self.n)
-        met[: len(self.hits)] += self.hits
-        self.hits = met
-        ids, ends = gather(self.flat, self.begins, at)
-        return ids, np.concatenate([[0], ends])[np.concatenate([[0], np.cumsum(counts)])]
+        texts = tk.Texts(column)
+        starts, ends, first = units(texts)
+        hashes = texts.hashes(starts, ends)
+        hashes[hashes == 0] = 1
+        marks = _heads(texts.data, starts, ends) ^ ((ends - starts).astype(np.uint64) << np.uint64(48))
+        at = self.table.find(hashes)
+        new = np.flatnonzero(at < 0)
+        if len(new):
+            one, place = np.unique(hashes[new], return_index=True)
+            own = new[place]
+            self._store(one, marks[own], *self._learn(texts, hashes, marks, starts, ends, own))
+            at[new] = self.table.find(hashes[new])
+        odd = np.flatnonzero(self.marks[at] != marks)
+        if not len(odd):
+            self.hits[: self.table.n] += np.bincount(at, minlength=self.table.n).astype(np.int32)
+            ids, to = gather(self.flat, self.begins, at)
+        else:  # one hash for two units: encoded here and not kept
+            lengths, flat = self._learn(texts, hashes, marks, starts, ends, odd)
+            begins = np.concatenate([self.begins[: self.table.n + 1], self.used + np.cumsum(lengths)])
+            at = at.astype(np.int64)
+            at[odd] = self.table.n + np.arange(len(odd))
+            ids, to = gather(np.concatenate([self.flat[: self.used], flat]), begins, at)
+        return ids, np.concatenate([[0], to])[first]
 
 
 _ENCODERS: dict[int, Encoder] = {}
 
 
 def encoder(json_text: str, limit: int | None = None) -> Encoder:
-    """One for each worker process; its cache of ``limit`` words lives on between tasks."""
+    """One for each worker process; its cache of ``limit`` units lives on between tasks."""
     key = hash(json_text)
     if key not in _ENCODERS:
         _ENCODERS.clear()

@@ -134,15 +134,16 @@ def runs(word_hashes: np.ndarray, first: np.ndarray, width: int, which: int = 0)
     if not begins[-1]:
         return np.zeros(0, np.uint64), begins
     at = np.arange(begins[-1]) + np.repeat(first[:-1] - begins[:-1], n)
-    out = np.empty(len(at), np.uint64)
-    poly = _POLY[which]
-    factors = _powers(poly.base, width)
+    out, poly = np.empty(len(at), np.uint64), _POLY[which]
     for low in range(0, len(at), 1 << 18):
         part = at[low : low + (1 << 18)]
-        total = np.zeros(len(part), np.uint64)
-        for j in range(width):
-            total += word_hashes[part + j] * factors[j]
-        out[low : low + len(part)] = mix(total)
+        begin, end = int(part[0]), int(part[-1]) + width
+        up, down = poly.tables(end - begin)
+        # sums of words times powers, moved to origin 0
+        total = np.zeros(end - begin + 1, np.uint64)
+        np.cumsum(word_hashes[begin:end] * up[: end - begin], out=total[1:])
+        part = part - begin
+        out[low : low + len(part)] = mix((total[part + width] - total[part]) * down[part])
     return out, begins
 
 
@@ -206,6 +207,14 @@ def text_blocks(docs, limit: int | None = None):
     return docs.mapInArrow(run, "block long, body binary")
 
 
+def distinct(items: np.ndarray) -> np.ndarray:
+    """Sorted distinct values, by a sort: np.unique alone takes a hash table, which is slower for many values."""
+    items = np.sort(items)
+    new = np.ones(len(items), bool)
+    new[1:] = items[1:] != items[:-1]
+    return items[new]
+
+
 def by_bucket(items: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
     """Buckets of well-mixed 64-bit items that are sorted: bucket edges follow the order, so a bucket is a slice."""
     width = (1 << 64) // n + 1
@@ -223,3 +232,95 @@ def undeltas(data: bytes) -> np.ndarray:
     n = int(np.frombuffer(data[:4], np.uint32)[0])
     planes = np.frombuffer(unpack(data[4:]), np.uint8).reshape(8, n)
     return np.cumsum(np.ascontiguousarray(planes.T).view("<u8").reshape(-1), dtype=np.uint64)
+
+
+def planes(x: np.ndarray) -> bytes:
+    """Unsigned integers as byte planes, as many as the largest needs, compressed."""
+    x = x.astype("<u8")
+    width = max(1, (int(x.max()).bit_length() + 7) // 8) if len(x) else 1
+    return np.array([len(x), width], "<u4").tobytes() + pack(np.ascontiguousarray(x.view(np.uint8).reshape(-1, 8)[:, :width].T).tobytes())
+
+
+def from_planes(data: bytes) -> np.ndarray:
+    n, width = (int(v) for v in np.frombuffer(data[:8], "<u4"))
+    out = np.zeros((n, 8), np.uint8)
+    out[:, :width] = np.frombuffer(unpack(data[8:]), np.uint8).reshape(width, n).T
+    return out.view("<i8").reshape(-1)
+
+
+def grouped(keys: np.ndarray, bits: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values of keys of so many bits, and the place of each key among them. Where a key and its place
+    fit 64 bits, one sort of both together does it."""
+    room = len(keys).bit_length()
+    if bits + room > 64:
+        order = np.argsort(keys, kind="stable")
+        keys = keys[order]
+    else:
+        both = np.sort((keys << _U(room)) | np.arange(len(keys), dtype=np.uint64))
+        keys, order = both >> _U(room), (both & _U((1 << room) - 1)).astype(np.int64)
+    new = np.ones(len(keys), bool)
+    new[1:] = keys[1:] != keys[:-1]
+    inverse = np.empty(len(keys), np.int64)
+    inverse[order] = np.cumsum(new) - 1
+    return keys[new], inverse
+
+
+class Table:
+    """Numbers of 64-bit hashes by open addressing, for many at a time."""
+
+    def __init__(self, bits: int = 16):
+        self.bits, self.n = bits, 0
+        self.keys, self.numbers = np.zeros(1 << bits, np.uint64), np.zeros(1 << bits, np.int32)
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each (none is 0), or -1."""
+        slot = (hashes >> _U(64 - self.bits)).astype(np.int64)
+        met = self.keys[slot]
+        out = np.where(met == hashes, self.numbers[slot], -1)
+        at = np.flatnonzero((met != hashes) & (met != 0))
+        slot = slot[at]
+        while len(at):
+            slot = (slot + 1) & (len(self.keys) - 1)
+            met, own = self.keys[slot], hashes[at]
+            hit, more = met == own, (met != own) & (met != 0)
+            out[at[hit]] = self.numbers[slot[hit]]
+            at, slot = at[more], slot[more]
+        return out
+
+    def add(self, hashes: np.ndarray) -> None:
+        """Distinct hashes that are not in the table, numbered on from the last."""
+        numbers = np.arange(self.n, self.n + len(hashes), dtype=np.int32)
+        self.n += len(hashes)
+        if 2 * self.n > len(self.keys):
+            old = self.keys != 0
+            hashes, numbers = np.concatenate([self.keys[old], hashes]), np.concatenate([self.numbers[old], numbers])
+            self.bits = int(4 * self.n).bit_length()
+            self.keys, self.numbers = np.zeros(1 << self.bits, np.uint64), np.zeros(1 << self.bits, np.int32)
+        slot = (hashes >> _U(64 - self.bits)).astype(np.int64)
+        while len(hashes):
+            free = np.flatnonzero(self.keys[slot] == 0)
+            self.keys[slot[free]] = hashes[free]
+            mine = self.keys[slot] == hashes
+            self.numbers[slot[mine]] = numbers[mine]
+            hashes, numbers, slot = hashes[~mine], numbers[~mine], (slot[~mine] + 1) & (len(self.keys) - 1)
+
+
+def numbered(hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct values of well-mixed hashes, of which few differ, and the place of each among them."""
+    table, at = Table(), np.empty(len(hashes), np.int64)
+    hashes = np.where(hashes == 0, _U(1), hashes)
+    for low in range(0, len(hashes), 1 << 18):
+        part = hashes[low : low + (1 << 18)]
+        own = table.find(part)
+        new = np.flatnonzero(own < 0)
+        if len(new):
+            table.add(distinct(part[new]))
+            own[new] = table.find(part[new])
+        at[low : low + len(part)] = own
+    words = np.zeros(table.n, np.uint64)
+    held = table.keys != 0
+    words[table.numbers[held]] = table.keys[held]
+    order = np.argsort(words)
+    rank = np.empty(len(words), np.int64)
+    rank[order] = np.arange(len(words))
+    return words[order], rank[at]

@@ -28,7 +28,6 @@ from . import bpe
 from .shared import shuffle_width, staged
 
 SEGMENT_IDS = 1 << 19
-CACHE_WORDS = 1_600_000
 _MAGIC = b"VBRANK01"
 _LENGTHS = ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3).astype(np.uint8) + 1
 
@@ -127,7 +126,7 @@ def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: st
     json_text = json_text or bpe.tokenizer_json()
 
     def run(batches):
-        encoder, names, parts, sizes, held, segment, before = bpe.encoder(json_text, CACHE_WORDS), [], [], [], 0, 0, 0
+        encoder, names, parts, sizes, held, segment, before = bpe.encoder(json_text), [], [], [], 0, 0, 0
         part = None
 
         def flush():
@@ -140,7 +139,7 @@ def write_segments(docs, json_text: str | None = None, end_id: int = 1, path: st
             if got.num_rows:
                 part = got.column("part")[0].as_py()
             for low, high in bpe.slices(got.column("text")):
-                flat, begins = encoder(got.column("text").slice(low, high - low).to_pylist())
+                flat, begins = encoder(got.column("text").slice(low, high - low))
                 count = np.diff(begins)
                 ends = np.cumsum(count + 1)
                 with_end = np.full(int(ends[-1]), end_id, np.uint32)
