@@ -84,16 +84,24 @@ class Packer:
     def _fill(self, alive: np.ndarray, most: np.ndarray) -> list:
         """One sequence: (example, start, length)."""
         left, out = most.copy(), []
-        demand = self.size / most
+        # one array for each resource: comparisons run over whole columns
+        sizes = np.ascontiguousarray(self.size.T)
         while True:
-            fits = alive & (self.size <= left).all(axis=1)
-            if fits.any():
-                i = int(np.argmax(np.where(fits, demand @ (left / most), -1.0)))
-                out.append((i, int(self.start[i]), int(self.size[i, 0])))
-                left -= self.size[i]
+            fits = alive & (sizes[0] <= left[0])
+            fits &= sizes[1] <= left[1]
+            fits &= sizes[2] <= left[2]
+            at = np.flatnonzero(fits)
+            if len(at):
+                share = left / most / most
+                scores = sizes[0][at] * share[0]
+                scores += sizes[1][at] * share[1]
+                scores += sizes[2][at] * share[2]
+                i = int(at[np.argmax(scores)])
+                out.append((i, int(self.start[i]), int(sizes[0, i])))
+                left -= sizes[:, i]
                 alive[i] = False
             elif self.cut and left[0] >= 1 and left[1] >= 1 and alive.any():
-                i = int(np.argmax(np.where(alive, self.size[:, 0], -1.0)))
+                i = int(np.argmax(np.where(alive, sizes[0], -1.0)))
                 length = self._head(i, left)
                 if not length:
                     return out
@@ -102,7 +110,7 @@ class Packer:
                 self.start[i] += length
                 self.size[i] -= (length, 0, loss)
                 left -= (length, 1, loss)
-                demand[i] = self.size[i] / most
+                sizes[:, i] = self.size[i]
             else:
                 return out
 
@@ -168,7 +176,7 @@ def pack_documents(docs, json_text: str | None = None, end_id: int = 1, limits:
 
         for got in batches:
             for low, high in bpe.slices(got.column(1)):
-                flat, begins = encoder(got.column(1).slice(low, high - low).to_pylist())
+                flat, begins = encoder(got.column(1).slice(low, high - low))
                 for j, doc_id in enumerate(got.column(0).slice(low, high - low).to_pylist()):
                     ids = np.append(flat[begins[j] : begins[j + 1]], np.uint32(end_id)).astype("<u4")
                     take(packer.add((doc_id, ids), len(ids)))
@@ -209,7 +217,7 @@ def pack_conversations(turns, json_text: str | None = None, end_id: int = 1, lim
 
         key, parts, begun = None, [], False
         for got in batches:
-            flat, begins = encoder(got.column("text").to_pylist())
+            flat, begins = encoder(got.column("text"))
             sizes = np.diff(begins)
             for conv_id, role, n in zip(got.column("conv_id").to_pylist(), got.column("role").to_pylist(), sizes, strict=True):
                 if begun and conv_id != key:
