@@ -27,6 +27,7 @@ CELLS_PER_WINDOW = 16
 BLOCK_BYTES = 8 << 20
 _U = np.uint64
 _ROW = "block long, bucket int, body binary"
+_NOTE = 1 << 30
 
 
 def _table(block: int, buckets: list[int], bodies: list[bytes]) -> pa.RecordBatch:
@@ -36,10 +37,13 @@ def _table(block: int, buckets: list[int], bodies: list[bytes]) -> pa.RecordBatc
 class Block:
     """Words and windows of one block of texts."""
 
-    def __init__(self, column: pa.Array, width: int):
+    def __init__(self, column: pa.Array, width: int, hashed: bool = True):
         self.texts, self.width = tk.Texts(column), width
         self.starts, self.ends, self.first = self.texts.words()
-        self.hash, self.begins = tk.runs(self.texts.hashes(self.starts, self.ends), self.first, width)
+        if hashed:
+            self.hash, self.begins = tk.runs(self.texts.hashes(self.starts, self.ends), self.first, width)
+        else:
+            self.begins = np.concatenate([[0], np.cumsum(np.maximum(np.diff(self.first) - width + 1, 0))])
 
     def second_hash(self) -> np.ndarray:
         return tk.runs(self.texts.hashes(self.starts, self.ends, 1), self.first, self.width, 1)[0]
@@ -49,10 +53,27 @@ class Block:
         n = np.diff(self.begins)
         at = np.flatnonzero(windows) + np.repeat(self.first[:-1] - self.begins[:-1], n)[windows]
         steps = np.zeros(len(self.starts) + 1, np.int64)
-        np.add.at(steps, at, 1)
-        np.add.at(steps, at + self.width, -1)
+        steps[at] = 1  # a word begins one window at most
+        steps[at + self.width] -= 1
         return np.cumsum(steps[:-1]) > 0
 
+    def joined(self, removed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Bytes of all texts' kept words, joined by one space inside a text, and each text's first byte."""
+        texts, kept = self.texts, np.flatnonzero(~removed)
+        count = np.concatenate([[0], np.cumsum(~removed)])[self.first]
+        more = np.ones(len(kept), bool)
+        more[(count[1:] - 1)[np.diff(count) > 0]] = False
+        steps = np.zeros(len(texts.data) + 1, np.int8)
+        steps[self.starts[kept]] = 1
+        steps[self.ends[kept]] -= 1
+        stays = np.cumsum(steps[:-1], dtype=np.int8).astype(bool)
+        data = texts.data.copy()
+        # a kept word before another one is followed by white space
+        data[self.ends[kept[more]]] = 0x20
+        stays[self.ends[kept[more]]] = True
+        size = np.concatenate([[0], np.cumsum(stays)])
+        return data[stays], size[texts.offsets]
+
 
 def _cells(hashes: np.ndarray, row: int, bits: int) -> np.ndarray:
     return tk.mix(hashes + _U((row * 0x632BE59BD9B4E019) & ((1 << 64) - 1))) >> _U(64 - bits)
@@ -63,6 +84,30 @@ def _spread(cells: np.ndarray, bits: int) -> np.ndarray:
     return cells << _U(64 - bits)
 
 
+def _among(values: np.ndarray, items: np.ndarray) -> np.ndarray:
+    """Which well-mixed values are among the sorted items. A table of low bits rules out most others at once."""
+    mask = _U((1 << max(10, (8 * len(items)).bit_length())) - 1)
+    seen = np.zeros(int(mask) + 1, bool)
+    seen[items & mask] = True
+    out = seen[values & mask]
+    at = np.flatnonzero(out)
+    place = np.searchsorted(items, values[at])
+    out[at] = items[np.minimum(place, len(items) - 1)] == values[at] if len(items) else False
+    return out
+
+
+def _note(where: np.ndarray, of: np.ndarray, edges: np.ndarray) -> bytes:
+    """Places of candidate windows, the number of each one's pair of hashes, and how many pairs each bucket was asked."""
+    parts = [tk.planes(np.diff(where, prepend=0)), tk.planes(of), tk.planes(np.diff(edges))]
+    return np.array([len(p) for p in parts], "<u4").tobytes() + b"".join(parts)
+
+
+def _noted(note: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    ends = np.cumsum(np.frombuffer(note[:12], "<u4").astype(np.int64)) + 12
+    where, of, sizes = (tk.from_planes(note[a:z]) for a, z in zip([12, *ends[:-1]], ends, strict=True))
+    return np.cumsum(where), of, np.concatenate([[0], np.cumsum(sizes)])
+
+
 def _bits(docs) -> int:
     from pyspark.sql import functions as F
 
@@ -109,28 +154,35 @@ def judge(docs, width: int, finish, schema: str):
 
     def estimated(block: Block, answers: dict[int, bytes]) -> np.ndarray:
         """Windows whose least cell holds two or more."""
-        out = np.ones(len(block.hash), bool)
+        where = np.arange(len(block.hash))
         for row in range(SKETCH_ROWS):
-            cells, inverse = np.unique(_cells(block.hash, row, bits), return_inverse=True)
+            own = _cells(block.hash, row, bits)
+            cells = tk.distinct(own)
             edges, _ = tk.by_bucket(_spread(cells, bits), n)
             heavy = np.zeros(len(cells), bool)
             for b in range(n):
                 a, z = edges[b], edges[b + 1]
                 if z > a:
                     heavy[a:z] = np.unpackbits(np.frombuffer(tk.unpack(answers[b * SKETCH_ROWS + row]), np.uint8), count=z - a).astype(bool)
-            out &= heavy[inverse]
-        return out
+            where = where[_among(own[where], cells[heavy])]
+        return where
 
     def candidates(block: Block, answers: dict[int, bytes]):
-        """Distinct candidate windows as sorted pairs of hashes, how many places each has, and the place of each."""
-        where = np.flatnonzero(estimated(block, answers))
+        """Distinct candidate windows as sorted pairs of hashes, how many places each has, the places in order, and the
+        number of each one's pair."""
+        where = estimated(block, answers)
         one, two = block.hash[where], block.second_hash()[where]
-        order = np.lexsort((two, one))
-        one, two = one[order], two[order]
-        new = np.ones(len(one), bool)
-        new[1:] = (one[1:] != one[:-1]) | (two[1:] != two[:-1])
+        order = np.argsort(one)
+        a, b = one[order], two[order]
+        if ((a[1:] == a[:-1]) & (b[1:] != b[:-1])).any():
+            order = np.lexsort((two, one))
+            a, b = one[order], two[order]
+        new = np.ones(len(a), bool)
+        new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
         group = np.cumsum(new) - 1
-        return one[new], two[new], np.bincount(group, minlength=int(new.sum())), where[order], group
+        number = np.empty(len(order), np.int64)
+        number[order] = group
+        return a[new], b[new], np.bincount(group, minlength=int(new.sum())), where, number
 
     def replies(table: pa.Table) -> dict[int, bytes]:
         return dict(zip(table.column("bucket").to_pylist(), tk.one(table, "body").to_pylist(), strict=True)) if table.num_rows else {}
@@ -141,7 +193,7 @@ def judge(docs, width: int, finish, schema: str):
             block = Block(tk.one(tk.from_ipc(body), "text"), width)
             if not len(block.hash):
                 continue
-            one, two, many, _, _ = candidates(block, replies(answers))
+            one, two, many, where, of = candidates(block, replies(answers))
             edges, _ = tk.by_bucket(one, n)
             for b in range(n):
                 a, z = edges[b], edges[b + 1]
@@ -149,9 +201,15 @@ def judge(docs, width: int, finish, schema: str):
                     blocks.append(number)
                     buckets.append(b)
                     bodies.append(np.uint32(z - a).tobytes() + one[a:z].tobytes() + two[a:z].tobytes() + (many[a:z] > 1).tobytes())
+            # the block's own note for the last stage, which need not find its candidates again
+            blocks.append(number)
+            buckets.append(n + number % n)
+            bodies.append(_note(where, of, edges))
         return pa.table({"block": pa.array(blocks, pa.int64()), "bucket": pa.array(buckets, pa.int32()), "body": pa.array(bodies, pa.binary())})
 
     def group(table: pa.Table) -> pa.Table:
+        if table.column("bucket")[0].as_py() >= n:
+            return table.set_column(1, "bucket", pa.array([_NOTE] * table.num_rows, pa.int32()))
         parts = []
         for body in tk.one(table, "body").to_pylist():
             k = int(np.frombuffer(body[:4], np.uint32)[0])
@@ -174,50 +232,33 @@ def judge(docs, width: int, finish, schema: str):
 
     def last(texts: pa.Table, answers: pa.Table) -> pa.Table:
         said, out = replies(answers), []
-        estimates = {k - (1 << 30): v for k, v in said.items() if k >= 1 << 30}
         for body in texts.column("body").to_pylist():
             table = tk.from_ipc(body)
-            block = Block(tk.one(table, "text"), width)
-            windows = np.zeros(len(block.hash), bool)
-            if len(block.hash):
-                one, _, _, where, number = candidates(block, estimates)
-                edges, _ = tk.by_bucket(one, n)
-                repeated = np.zeros(len(one), bool)
+            block = Block(tk.one(table, "text"), width, False)
+            windows = np.zeros(int(block.begins[-1]), bool)
+            if len(windows):
+                where, of, edges = _noted(said[_NOTE])
+                repeated = np.zeros(edges[-1], bool)
                 for b in range(n):
                     a, z = edges[b], edges[b + 1]
                     if z > a:
                         repeated[a:z] = np.unpackbits(np.frombuffer(tk.unpack(said[b]), np.uint8), count=z - a).astype(bool)
-                windows[where[repeated[number]]] = True
+                windows[where[repeated[of]]] = True
             out.append(finish(table, block, block.covered(windows)))
         return pa.concat_tables(out) if out else empty
 
-    from pyspark.sql import functions as F
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import _parse_datatype_string
 
-    from .shared import staged
-
     empty = to_arrow_schema(_parse_datatype_string(schema) if isinstance(schema, str) else schema).empty_table()
+    # one job: all scans of it cut the same blocks, however often a task runs
     texts = tk.text_blocks(docs, BLOCK_BYTES)
-    heavy = staged(docs.select("doc_id", "text").mapInArrow(sketch, _ROW).groupBy("bucket").applyInArrow(merge, _ROW), "sketch")
+    heavy = docs.select("doc_id", "text").mapInArrow(sketch, _ROW).groupBy("bucket").applyInArrow(merge, _ROW)
     asked = texts.groupBy("block").cogroup(heavy.groupBy("block")).applyInArrow(ask, _ROW)
-    exact = asked.groupBy("bucket").applyInArrow(group, _ROW)
-    told = exact.unionByName(heavy.withColumn("bucket", F.col("bucket") + F.lit(1 << 30)))
+    told = asked.groupBy("bucket").applyInArrow(group, _ROW)
     return texts.groupBy("block").cogroup(told.groupBy("block")).applyInArrow(lambda a, b: last(a, b).cast(empty.schema), schema)
 
 
-def _kept(block: Block, removed: np.ndarray, i: int) -> bytes:
-    """Document i's kept words joined by one space."""
-    a, z, low = int(block.first[i]), int(block.first[i + 1]), int(block.texts.offsets[i])
-    text = block.texts.text(i)
-    return b" ".join([text[s:e] for s, e in zip((block.starts[a:z] - low)[~removed[a:z]].tolist(), (block.ends[a:z] - low)[~removed[a:z]].tolist(), strict=True)])
-
-
-def _plain(text: bytes) -> bytes:
-    """All words joined by one space."""
-    return b" ".join(text.split())  # bytes.split() knows the six ASCII spaces only
-
-
 def digests(docs, width: int = 35):
     """doc_id, n_words, n_removed, kept_sha256 of every document."""
     from hashlib import sha256
@@ -225,7 +266,8 @@ def digests(docs, width: int = 35):
     def finish(table, block, removed):
         total = np.concatenate([[0], np.cumsum(removed)])
         gone = total[block.first[1:]] - total[block.first[:-1]]
-        kept = [sha256(_kept(block, removed, i) if gone[i] else _plain(block.texts.text(i))).hexdigest() for i in range(len(block.texts))]
+        data, begins = block.joined(removed)
+        kept = [sha256(data[a:z]).hexdigest() for a, z in zip(begins[:-1], begins[1:], strict=True)]
         return pa.table({"doc_id": tk.one(table, "doc_id"), "n_words": pa.array(np.diff(block.first), pa.int64()), "n_removed": pa.array(gone, pa.int64()), "kept_sha256": pa.array(kept, pa.string())})
 
     return judge(docs.select("doc_id", "text"), width, finish, "doc_id long, n_words long, n_removed long, kept_sha256 string")
@@ -241,8 +283,10 @@ def remove(docs, width: int = 35):
         total = np.concatenate([[0], np.cumsum(removed)])
         gone = total[block.first[1:]] - total[block.first[:-1]]
         texts = tk.one(table, "text").to_pylist()
-        for i in np.flatnonzero(gone):
-            texts[i] = _kept(block, removed, i).decode()
+        if gone.any():
+            data, begins = block.joined(removed)
+            for i in np.flatnonzero(gone):
+                texts[i] = data[begins[i] : begins[i + 1]].tobytes().decode()
         return table.set_column(at, "text", pa.array(texts, pa.string()))
 
     return judge(docs, width, finish, StructType(docs.schema.fields))
