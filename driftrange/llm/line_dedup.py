@@ -4,11 +4,13 @@ A text is its lines, split at line feeds, each known by a 64-bit hash. Fingerpri
 lines; of every ``window`` consecutive fingerprints the least (the rightmost of equal ones) is selected. Two equal runs
 of at least ``gram + window - 1`` lines thus share a selected fingerprint, whatever lies around them.
 
-Selected fingerprints that occur once are dropped after a pre-aggregated count. At the positions of the others the match
-is extended to both sides over the runs that selected the fingerprint, known by two hashes of all their lines; of equal
-runs the first by (doc_id, text hash, position) stays, and every later one marks its lines. Overlapping marks
-join to runs of any length. Equal runs meet in a pre-aggregated minimum and a join that Spark may split, so that a line
-block in a third of all texts is no single task's.
+Only selected fingerprints are kept, one row for each (text, position), which are fewer rows than there are places
+where a run may begin. A row carries the lines around its position as hashes of the runs whose windows selected it.
+Fingerprints that occur once are dropped after a pre-aggregated count. The positions of the others are joined, and a match
+is extended to both sides as far as the runs around them are equal: of equal runs the first by (doc_id, text hash,
+position) stays, and every later one marks its lines, so that marks of neighbouring fingerprints make up whole matches.
+Equal runs meet in a pre-aggregated minimum and in joins whose sides Spark may split, so that a line block in a third of
+all texts is no single task's.
 
 Defined cases: a null text stays null and an empty one empty; runs of lines of spaces alone are kept; rows with one doc_id
 and one text are the same document and lose the same lines; a null doc_id comes first; other columns stay as they are,
@@ -20,29 +22,55 @@ from __future__ import annotations
 GRAM, WINDOW = 2, 2
 
 
-def dedup(docs, gram: int = GRAM, window: int = WINDOW, counts: bool = True):
-    """All columns of ``docs``, text without later repeated runs, and with ``counts`` also n_lines and n_removed."""
+def selected(docs, gram: int = GRAM, window: int = WINDOW):
+    """The selected fingerprints: (_d, _h, s, f, around), one row for each text and position s (from 1). ``around`` has a
+    struct for each window that selected it: o, where its run begins against s, and x, a hash of the run's lines."""
     from pyspark.sql import functions as F
 
     run = gram + window - 1
-    lines = F.split(F.coalesce("text", F.lit("")), "\n", -1)
-    keys = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_d"), F.xxhash64("text").alias("_h"), lines.alias("_l")).filter(F.size("_l") >= run)
+    keys = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("_d"), F.xxhash64("text").alias("_h"), _lines().alias("_l")).filter(F.size("_l") >= run)
     hashed = keys.select("_d", "_h", F.transform("_l", lambda x: F.xxhash64(x)).alias("_x"), F.transform("_l", lambda x: F.trim(x) == "").alias("_b"))
     grams = hashed.withColumn("_g", F.transform(F.sequence(F.lit(1), F.size("_x") - gram + 1), lambda i: F.xxhash64(F.slice("_x", i, gram))))
 
     def chosen(j):
-        """Of the run that begins at line j (from 1): fingerprint, and two hashes of all its lines."""
-        least = F.array_min(F.transform(F.slice("_g", j, window), lambda x, i: F.struct(x.alias("f"), (-i).alias("i"))))
-        body = F.slice("_x", j, run)
-        return F.struct(least["f"].alias("f"), j.alias("j"), F.xxhash64(body).alias("a"), F.xxhash64(F.lit(run), body).alias("b"))
-
-    runs = F.filter(F.transform(F.sequence(F.lit(1), F.size("_x") - run + 1), chosen), lambda r: ~F.forall(F.slice("_b", r["j"], run), lambda x: x))
-    placed = grams.select("_d", "_h", F.explode(runs).alias("r")).select("_d", "_h", "r.*")
-    # a run and its place: a text that selects one fingerprint for two runs counts as two
-    repeated = placed.groupBy("f").agg(F.count("*").alias("n")).filter("n > 1").select("f")
-    at = placed.join(repeated, "f", "left_semi")
-    first = at.groupBy("a", "b").agg(F.min(F.struct("_d", "_h", "j")).alias("first"), F.count("*").alias("n")).filter("n > 1").select("a", "b", "first")
-    later = at.join(first, ["a", "b"]).filter(F.struct("_d", "_h", "j") > F.col("first"))
+        """Of the window that begins at line j: its least fingerprint and where it lies, the run's hash, and whether it is blank."""
+        least = F.array_min(F.transform(F.slice("_g", j, window), lambda x, i: F.struct(x.alias("f"), (-i).alias("o"))))
+        blank = F.forall(F.slice("_b", j, run), lambda x: x)
+        return F.struct(least.alias("m"), j.alias("j"), F.xxhash64(F.lit(run), F.slice("_x", j, run)).alias("x"), blank.alias("blank"))
+
+    def by_position(windows):
+        """``windows`` is bound once a text; a position is selected by neighbouring windows only."""
+        places = F.array_distinct(F.transform(windows, lambda w: w["j"] - w["m"]["o"]))
+
+        def own(s):
+            near = F.slice(windows, F.greatest(s - (window - 1), F.lit(1)), window)
+            return F.struct(s.alias("s"), F.filter(near, lambda w: (w["j"] - w["m"]["o"] == s) & ~w["blank"]).alias("w"))
+
+        return F.filter(F.transform(places, own), lambda p: F.size(p["w"]) > 0)
+
+    windows = F.transform(F.sequence(F.lit(1), F.size("_x") - run + 1), chosen)
+    rows = grams.select("_d", "_h", F.explode(F.transform(F.array(windows), by_position)[0]).alias("p")).select("_d", "_h", "p.*")
+    around = F.transform("w", lambda w: F.struct(w["m"]["o"].alias("o"), w["x"].alias("x")))
+    return rows.select("_d", "_h", "s", F.col("w")[0]["m"]["f"].alias("f"), around.alias("around"))
+
+
+def _lines():
+    from pyspark.sql import functions as F
+
+    return F.split(F.coalesce("text", F.lit("")), "\n", -1)
+
+
+def dedup(docs, gram: int = GRAM, window: int = WINDOW, counts: bool = True):
+    """All columns of ``docs``, text without later repeated runs, and with ``counts`` also n_lines and n_removed."""
+    from pyspark.sql import functions as F
+
+    run, lines = gram + window - 1, _lines()
+    placed = selected(docs, gram, window)
+    # dealt by themselves once more: a join of two exchanges is one that Spark may split where a key is frequent
+    repeated = placed.groupBy("f").agg(F.count("*").alias("n")).filter("n > 1").select("f").repartition("f")
+    at = placed.join(repeated, "f", "left_semi").select("_d", "_h", "f", "s", F.explode("around").alias("e")).select("_d", "_h", "f", (F.col("s") + F.col("e.o")).alias("j"), "e.o", "e.x")
+    first = at.groupBy("f", "o", "x").agg(F.min(F.struct("_d", "_h", "j")).alias("first"), F.count("*").alias("n")).filter("n > 1").select("f", "o", "x", "first").repartition("f", "o", "x")
+    later = at.join(first, ["f", "o", "x"]).filter(F.struct("_d", "_h", "j") > F.col("first"))
     marks = later.groupBy("_d", "_h").agg(F.collect_set("j").alias("_j"))
     gone = F.array_distinct(F.flatten(F.transform("_j", lambda j: F.sequence(j, j + run - 1))))
     marks = marks.select("_d", "_h", gone.alias("_gone"))
