@@ -3,6 +3,9 @@
 Every dimension of a block is cut into 16 cells, and a vector is kept as packed 4-bit cell numbers. A query scans the
 cells first: the cell edges bound each inner product from both sides. Exact vectors are then read in the order of their
 bounds, some at a time, until no bound left can reach the kth best score, which makes the result exact.
+
+Sums of whole numbers below 2^53 are exact in double. Where a block's components are so large that sums may pass that, the
+block is scanned in Python's integers, without bounds; a score beyond 64 bits raises an OverflowError.
 """
 
 from __future__ import annotations
@@ -49,6 +52,9 @@ def bounds(index: bytes, n: int, queries: np.ndarray) -> np.ndarray:
 def visit(ids, matrix, index, query_ids, queries, _, k):
     out_q, out_ids, out_scores = [], [], []
     queries = whole(queries)
+    largest = np.abs(whole(matrix)).max(initial=0.0) * np.abs(queries).max(initial=0.0) * matrix.shape[1]
+    if not largest < 2.0**53:
+        return _in_integers(ids, matrix, query_ids, queries, k)
     most = bounds(index, len(ids), queries)
     for j, q in enumerate(queries):
         order = np.argsort(-most[j], kind="stable")
@@ -57,7 +63,6 @@ def visit(ids, matrix, index, query_ids, queries, _, k):
         while at < len(order) and (len(found) < k or most[j][order[at]] >= scores[-1]):
             part = order[at : at + _READ]
             at += _READ
-            # sums of whole numbers below 2^53 are exact in double
             exact = whole(matrix[part]) @ q
             found, scores = np.concatenate([found, ids[part]]), np.concatenate([scores, exact])
             best = vectors.best_of(found, -scores, k)
@@ -68,6 +73,17 @@ def visit(ids, matrix, index, query_ids, queries, _, k):
     return np.concatenate(out_q), np.concatenate(out_ids), np.concatenate(out_scores).astype(np.int64)
 
 
+def _in_integers(ids, matrix, query_ids, queries, k):
+    """Each query's k best of a block, in integers of any size."""
+    rows, found = [[int(x) for x in row] for row in whole(matrix)], []
+    for j, q in enumerate([[int(x) for x in row] for row in queries]):
+        scores = ((-sum(a * b for a, b in zip(q, row, strict=True)), int(i)) for i, row in zip(ids, rows, strict=True) if i != query_ids[j])
+        found += [(j, i, -s) for s, i in sorted(scores)[:k]]
+    if any(not -(1 << 63) <= s < 1 << 63 for _, _, s in found):
+        raise OverflowError("an inner product is beyond 64 bits")
+    return tuple(np.array([x[c] for x in found], np.int64) for c in range(3))
+
+
 def top(rows, modulus: int = 50, k: int = 5, id_column: str = "vec_id", column: str = "embedding"):
     """Each query's k highest inner products of whole-number vectors, exactly."""
     return vectors.search(rows, modulus, k, approximate, lambda m: b"", visit, True, "long", True, id_column, column)

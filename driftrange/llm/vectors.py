@@ -78,7 +78,11 @@ def search(rows, modulus: int, k: int, index, query, visit, keep_zero: bool, kin
     from pyspark.sql import functions as F
 
     rows = rows.select(F.col(id_column).cast("long").alias("vec_id"), F.col(column).alias("embedding"))
-    asked = rows.filter(F.col("vec_id") % modulus == 0).groupBy("vec_id").agg(F.min("embedding").alias("embedding"))
+    # only vectors that take part may stand for a query id
+    fine = F.forall("embedding", lambda x: F.coalesce(F.abs(x.cast("double")) < float("inf"), F.lit(False)))
+    if not keep_zero:
+        fine &= F.exists("embedding", lambda x: x.cast("double") != 0)
+    asked = rows.filter((F.col("vec_id") % modulus == 0) & (F.size("embedding") > 0) & fine).groupBy("vec_id").agg(F.min("embedding").alias("embedding"))
     slots = shuffle_width(rows.sparkSession)
     data = blocks(rows, index, keep_zero).withColumn("slot", F.pmod(F.xxhash64("number"), F.lit(slots)))
     queries = blocks(asked, query, keep_zero, 512).withColumnsRenamed({"ids": "q_ids", "data": "q_data", "extra": "q_extra"}).drop("number")
