@@ -1,8 +1,8 @@
 """Document quality from a linear-chain conditional random field over lines.
 
 Every line is good or bad. A line's features are shares of character classes, its length and word length, and those of
-the lines before and after it. Training takes a bounded sample of labelled documents (``sample`` documents a class),
-gives each line its document's label and fits emission and transition weights by gradient steps on the log-likelihood.
+the lines before and after it. Training takes a bounded sample of labelled documents (``sample`` documents a class,
+and of a longer one ``SAMPLE_LINES`` consecutive lines from a place that its text's checksum names), gives each line its document's label and fits emission and transition weights by gradient steps on the log-likelihood.
 Forward-backward marginals of a document's lines, weighted by their lengths, aggregate into its quality, which a
 logistic curve fitted on the same sample turns into a probability.
 
@@ -14,12 +14,16 @@ contradict each other are left out; without labels of both classes every score i
 
 from __future__ import annotations
 
+from zlib import crc32
+
 import numpy as np
 import pyarrow as pa
 
 from . import textkit as tk
 
 SAMPLE = 3000
+#: Most lines of one document that training sees.
+SAMPLE_LINES = 512
 # Character classes by their ASCII members; all bytes from 128 up are one more class.
 _CLASSES = ("abcdefghijklmnopqrstuvwxyz", "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "0123456789", " \t\r\x0b\x0c", "!", "&*$%#@^~+=<>\\/_{}[]`", "|", ".,;:?'\"-()")
 _LOOKUP = np.full(256, len(_CLASSES) + 1, np.uint8)
@@ -60,14 +64,16 @@ def line_features(texts: tk.Texts) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.concatenate([own, before, after, np.ones((len(own), 1))], axis=1), length, first
 
 
-def marginals(scores: np.ndarray, transition: np.ndarray, first: np.ndarray) -> tuple[np.ndarray, np.ndarray, float]:
-    """P(good) of each line, expected transition counts (2, 2), log partition; scores: of good against bad.
+def marginals(scores: np.ndarray, transition: np.ndarray, first: np.ndarray, weights: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, float]:
+    """P(good) of each line, expected transition counts (2, 2), log partition; scores: of good against bad. The counts are
+    weighted by text where ``weights`` are given.
 
     All texts step through their lines together, the longest first, in scaled probabilities.
     """
     sizes = np.diff(first)
     order = np.argsort(-sizes, kind="stable")
     begins, sizes = first[:-1][order], sizes[order]
+    weights = np.ones(len(sizes)) if weights is None else weights[order]
     emission = np.stack([1 / (1 + np.exp(np.clip(scores, -50, 50))), 1 / (1 + np.exp(np.clip(-scores, -50, 50)))], axis=1)
     move = np.exp(transition)
     forward = np.empty((len(scores), 2))
@@ -90,7 +96,7 @@ def marginals(scores: np.ndarray, transition: np.ndarray, first: np.ndarray) ->
             after = emission[at] * backward[: alive[t]]
             joint = forward[at - 1][:, :, None] * move[None] * after[:, None, :]
             joint /= joint.sum(axis=(1, 2), keepdims=True)
-            pairs += joint.sum(axis=0)
+            pairs += (joint * weights[: alive[t], None, None]).sum(axis=0)
             back = after @ move.T
             backward[: alive[t]] = back / back.sum(axis=1, keepdims=True)
     return out, pairs, log_z
@@ -119,12 +125,13 @@ def fit(features: np.ndarray, lengths: np.ndarray, first: np.ndarray, labels: np
     y, n = np.repeat(labels, sizes).astype(float), len(x)
     inner = np.ones(n, bool)
     inner[first[:-1]] = False
-    same = np.array([[float((inner & (y == 0)).sum()), 0], [0, float((inner & (y == 1)).sum())]])
+    balance = np.repeat(weights, sizes)
+    # a document's lines share its label: the pairs of its neighbours, weighted as its lines are
+    same = np.diag([float(balance[inner & (y == k)].sum()) for k in (0, 1)])
     theta = np.zeros(x.shape[1] + 4)
     mean, square = np.zeros_like(theta), np.zeros_like(theta)
-    balance = np.repeat(weights, sizes)
     for step in range(1, steps + 1):
-        good, pairs, _ = marginals(x @ theta[:-4], theta[-4:].reshape(2, 2), first)
+        good, pairs, _ = marginals(x @ theta[:-4], theta[-4:].reshape(2, 2), first, weights)
         gradient = np.concatenate([x.T @ ((y - good) * balance), (same - pairs).reshape(-1)]) / n - 1e-4 * theta
         mean, square = 0.9 * mean + 0.1 * gradient, 0.999 * square + 0.001 * gradient**2
         theta += 0.1 * (mean / (1 - 0.9**step)) / (np.sqrt(square / (1 - 0.999**step)) + 1e-8)
@@ -153,14 +160,19 @@ def train(docs, labels, sample: int = SAMPLE, modulus: int = 3, held_out: int =
 
     seen = labels.filter(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min("quality").alias("q"), F.max("quality").alias("q2"))
     seen = seen.filter("q = q2 and q in (0, 1)").filter(F.crc32(F.col("doc_id").cast("string").cast("binary")) % modulus != held_out)
-    picked = [seen.filter(F.col("q") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).select("doc_id", "q") for k in (0, 1)]
+    picked = [seen.filter(F.col("q") == k).orderBy(F.xxhash64("doc_id"), "doc_id").limit(sample).select(F.col("doc_id").cast("long").alias("doc_id"), "q") for k in (0, 1)]
     picked = picked[0].unionByName(picked[1])  # at most 2 * sample rows, so that the join may broadcast them
-    rows = docs.select("doc_id", "text").join(F.broadcast(picked), "doc_id")
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(picked), "doc_id")
 
     def run(batches):
         for batch in batches:
             x, lengths, first = line_features(tk.Texts(batch.column(1)))
-            bodies = [np.concatenate([lengths[a:b, None], x[a:b, :-1]], axis=1).astype(np.float32).tobytes() for a, b in zip(first[:-1], first[1:], strict=True)]
+            texts, bodies = tk.Texts(batch.column(1)), []
+            for i, (a, b) in enumerate(zip(first[:-1].tolist(), first[1:].tolist(), strict=True)):
+                if b - a > SAMPLE_LINES:
+                    a += crc32(texts.text(i)) % (b - a - SAMPLE_LINES + 1)
+                    b = a + SAMPLE_LINES
+                bodies.append(np.concatenate([lengths[a:b, None], x[a:b, :-1]], axis=1).astype(np.float32).tobytes())
             yield pa.RecordBatch.from_pydict({"q": batch.column(2), "doc_id": batch.column(0), "body": pa.array(bodies, pa.binary())})
 
     got = sorted(rows.select("doc_id", "text", F.col("q").cast("int").alias("q")).mapInArrow(run, "q int, doc_id long, body binary").collect(), key=lambda r: (r.doc_id, bytes(r.body)))
@@ -177,6 +189,8 @@ def train(docs, labels, sample: int = SAMPLE, modulus: int = 3, held_out: int =
 
 def score(docs, model: Model | None):
     """doc_id, score (0 to 1), predicted (0 or 1) of every whole text."""
+    from pyspark.sql import functions as F
+
     from .bpe import slices
 
     def run(batches):
@@ -188,7 +202,7 @@ def score(docs, model: Model | None):
                     p = model.score(*line_features(tk.Texts(batch.column(1).slice(low, high - low))))
                 yield pa.RecordBatch.from_pydict({"doc_id": batch.column(0).slice(low, high - low), "score": pa.array(p), "predicted": pa.array((p >= 0.5).astype(np.int32))})
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, score double, predicted int")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, score double, predicted int")
 
 
 def keep(docs, model: Model | None, threshold: float = 0.5):
