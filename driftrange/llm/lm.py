@@ -35,6 +35,8 @@ _END = _U(0xE0D0E0D0E0D0E0D1)
 _ROW = "block long, bucket int, body binary"
 _TOKENS, _STATS = -1, -2
 _STEP = 32.0
+#: Text that a block holds: its tokens and n-grams are arrays in one task.
+BLOCK_BYTES = 12 << 20
 #: What is taken off each count of an n-gram of two words or more.
 DISCOUNT = 0.75
 # For each byte and r the place of its r-th one.
@@ -290,7 +292,7 @@ class _Block:
         # buckets of a frequent word: in proportion to its share of all tokens
         ways = 1 + self.counts[by_id] * n // max(total, 1)
         word, begins = rank[self.tokens], self.first[:-1]
-        since = np.arange(len(word)) - np.repeat(begins, np.diff(self.first))
+        since = (np.arange(len(word)) - np.repeat(begins, np.diff(self.first))).astype(np.int32)
         before = np.empty_like(word)
         before[1:] = word[:-1]
         before[begins] = rank[self.end]
@@ -309,9 +311,10 @@ class _Block:
                 edges = np.searchsorted(bucket, np.arange(n + 1))
             else:
                 edges = np.searchsorted(context, edges)
-            of = np.full(len(word), -1, np.int64)
+            of = np.full(len(word), -1, np.int32)
             of[at] = inverse
             out.append(_Level(context, ids[last], np.bincount(inverse[train[at]], minlength=len(keys)), of, edges))
+            del inverse
             # the n-grams that end one token before
             at, contexts = np.flatnonzero(since >= words - 1), len(keys)
             before = of[at - 1]
@@ -459,7 +462,7 @@ def _counted(docs, modulus: int):
     n = 2 * shuffle_width(docs.sparkSession)
 
     def cut(batches):
-        for ordinal, table in tk.blocks(batches):
+        for ordinal, table in tk.blocks(batches, limit=BLOCK_BYTES):
             fingerprints, first = _tokens(table)
             words, at = tk.numbered(fingerprints)
             del fingerprints
@@ -561,7 +564,7 @@ def score(docs, modulus: int = 10, order: int = 3, discount: float = DISCOUNT):
                     np.add.at(followers, hot[hot_edges[b] : hot_edges[b + 1]], parts[0])
             if not k:
                 shared = np.flatnonzero(followed & (block.ways > 1))
-                weight[shared] = discount * followers[shared] / block.counts[block.by_id][shared]
+                weight[shared] = restore(quantise(discount * followers[shared] / block.counts[block.by_id][shared]))
             at = np.flatnonzero(level.of >= 0)
             of = level.of[at]
             p[at] = share[of] + weight[level.context[of]] * p[at]
