@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .shared import staged
+from .shared import discard, staged
 
 
 def components(edges, a: str = "a", b: str = "b"):
@@ -23,6 +23,7 @@ def components(edges, a: str = "a", b: str = "b"):
         large = both.filter("v > u").join(least, "u").filter("v > m").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         least = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(least, "u").select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e")).select("e.u", "e.v").filter("u > v").distinct()
-        now = staged(small, "edges")
+        now, old = staged(small, "edges"), now
+        discard(old)
     roots = now.groupBy("u").agg(F.min("v").alias("root"))
     return nodes.join(roots, nodes.node == roots.u, "left").select("node", F.coalesce("root", "node").alias("root"))

@@ -208,7 +208,7 @@ def join(docs, threshold: float = 0.8, width: int = 5, tolerance: float = TOLERA
     signed_schema, own = "doc_id long, sid long, sign binary", []
     if row:
         docs, signed_schema, own = docs.withColumn("row_id", F.col(row)), signed_schema + ", row_id long", ["row_id"]
-    docs = docs.select("doc_id", "text", *own)
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", *own)
     least = least_matches(threshold, tolerance)
 
     def sketch(rows, texts):
