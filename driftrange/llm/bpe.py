@@ -56,6 +56,16 @@ def load(json_text: str):
     return tokenizer
 
 
+def check(tokenizer, decoding: bool = False) -> None:
+    """Raise where a tokenizer file breaks what this module builds on: white space is dropped and parts words, and ids are
+    decoded by joining pieces with a space."""
+    ids = lambda text: tokenizer.encode(text, add_special_tokens=False).ids
+    if ids(" \t\n") or ids("one 2 Three's, end") != ids("one") + ids("2") + ids("three's,") + ids("end") or ids("ab-12") != ids("ab") + ids("-") + ids("12"):
+        raise ValueError("the tokenizer does not cut texts at white space and between letters, digits and signs")
+    if decoding and tokenizer.decoder is not None:
+        raise ValueError("the tokenizer names a decoder; pieces are joined by a space only where it names none")
+
+
 def encode_words(tokenizer, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     """Lengths and flat ids of single words."""
     flat, lengths = [np.zeros(0, np.uint32)], [np.zeros(0, np.int64)]
@@ -200,6 +210,7 @@ class Encoder:
 
     def __init__(self, json_text: str, limit: int | None = None):
         self.tokenizer, self.limit = load(json_text), limit
+        check(self.tokenizer)
         self.clear()
 
     def clear(self) -> None:
@@ -410,7 +421,9 @@ def encode(docs, json_text: str, finish, schema: str):
 
 def pieces(json_text: str) -> list[str]:
     """The id-to-piece table: one piece for each id, empty where an id is unused."""
-    vocabulary = load(json_text).get_vocab(with_added_tokens=True)
+    tokenizer = load(json_text)
+    check(tokenizer, decoding=True)
+    vocabulary = tokenizer.get_vocab(with_added_tokens=True)
     out = [""] * (max(vocabulary.values()) + 1)
     for piece, i in vocabulary.items():
         out[i] = piece

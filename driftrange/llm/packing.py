@@ -192,14 +192,16 @@ def pack_documents(docs, json_text: str | None = None, end_id: int = 1, limits:
 def pack_conversations(turns, json_text: str | None = None, end_id: int = 1, limits: Limits = Limits(), trained_role: str = "assistant"):
     """Instruction data: turns (conv_id, turn, role, text) make examples in which only ``trained_role`` bears loss.
 
-    Returns a row per piece: conv_id, start, length, sequence_id, offset, loss_tokens. Conversations meet by a
-    shuffle on conv_id; nothing but one conversation is held at a time beside the packing window.
+    Returns a row per piece: conv_id, start, length, sequence_id, offset, loss_tokens. Conversations meet by a shuffle on
+    conv_id; one conversation's turns and the packing window are held at a time. Each turn ends with ``end_id``. Turns without
+    a conv_id are examples by themselves; equal turns of a conversation all count, in the order of turn, role and text.
     """
     from pyspark.sql import functions as F
 
     from .shared import shuffle_width
 
     json_text = json_text or bpe.tokenizer_json()
+    names = ["conv_id", "start", "length", "sequence_id", "offset", "loss_tokens"]
 
     def run(batches):
         from pyspark import TaskContext
@@ -215,22 +217,32 @@ def pack_conversations(turns, json_text: str | None = None, end_id: int = 1, lim
             loss = np.concatenate([[0], np.cumsum(np.concatenate(parts))])
             take(packer.add((key, loss), len(loss) - 1, loss))
 
-        key, parts, begun = None, [], False
+        def batch():
+            out = pa.RecordBatch.from_pydict({n: pa.array(c, pa.int64()) for n, c in zip(names, zip(*rows, strict=True), strict=True)})
+            rows.clear()
+            return out
+
+        key, parts = None, []
         for got in batches:
-            flat, begins = encoder(got.column("text"))
-            sizes = np.diff(begins)
-            for conv_id, role, n in zip(got.column("conv_id").to_pylist(), got.column("role").to_pylist(), sizes, strict=True):
-                if begun and conv_id != key:
-                    example(key, parts)
-                    parts = []
-                key, begun = conv_id, True
-                parts.append(np.full(n + 1, int(role == trained_role), np.int64))
-        if begun:
+            texts = got.column("text")
+            for low, high in bpe.slices(texts):
+                _, begins = encoder(texts.slice(low, high - low))
+                some = got.slice(low, high - low)
+                for conv_id, role, n in zip(some.column("conv_id").to_pylist(), some.column("role").to_pylist(), np.diff(begins), strict=True):
+                    if parts and (conv_id is None or conv_id != key):
+                        example(key, parts)
+                        parts = []
+                    key = conv_id
+                    parts.append(np.full(n + 1, int(role == trained_role), np.int64))
+                if len(rows) >= 10_000:
+                    yield batch()
+        if parts:
             example(key, parts)
         take(packer.close())
         if rows:
-            names = ["conv_id", "start", "length", "sequence_id", "offset", "loss_tokens"]
-            yield pa.RecordBatch.from_pydict({n: pa.array(c, pa.int64()) for n, c in zip(names, zip(*rows, strict=True), strict=True)})
+            yield batch()
 
-    placed = turns.select("conv_id", "turn", "role", "text").repartition(shuffle_width(turns.sparkSession), F.col("conv_id"))
-    return placed.sortWithinPartitions("conv_id", "turn", "role", "text").mapInArrow(run, "conv_id long, start long, length long, sequence_id long, offset long, loss_tokens long")
+    rows = turns.select(F.col("conv_id").cast("long").alias("conv_id"), "turn", "role", "text")
+    # turns without a conversation need not meet, and are dealt by what they say
+    placed = rows.repartition(shuffle_width(turns.sparkSession), F.coalesce("conv_id", F.xxhash64("turn", "role", "text")))
+    return placed.sortWithinPartitions("conv_id", "turn", "role", "text").mapInArrow(run, ", ".join(f"{n} long" for n in names))

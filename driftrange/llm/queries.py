@@ -58,7 +58,12 @@ def op10_repeated_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.digests(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_rotated_bits, op2_line_quality, op3_vector_packing, op4_line_winnowing, op5_token_segments, op6_ngram_trie, op7_bayes_jaccard, op8_distinct_words, op9_va_file, op10_repeated_windows)}
+def instruction_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op3's other input: conversations, in which only answers bear loss."""
+    return packing.pack_conversations(table(spark, sf_dir, "conversations"))
+
+
+QUERIES = {f.__name__: f for f in (op1_rotated_bits, op2_line_quality, op3_vector_packing, op4_line_winnowing, op5_token_segments, op6_ngram_trie, op7_bayes_jaccard, op8_distinct_words, op9_va_file, op10_repeated_windows, instruction_packing)}
 
 _WORDS = "regexp_extract_all(coalesce(text, ''), '[^\\x20\\x09-\\x0D]+')"
 
