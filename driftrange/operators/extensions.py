@@ -2,14 +2,17 @@
 
 from __future__ import annotations
 
+import math
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import Options
 from ..model import PartitionTable
-from .query import overlapping, range_query
-from .routing import route, shuffle_to_owner
-from .storage import Store, commit
+from .query import cuts, overlapping, range_query
+from .routing import pid_by_bounds, route, shuffle_to_owner
+from .storage import Store, commit, write_round
 
 
 def with_row_ids(placed: DataFrame, order: list[str]) -> DataFrame:
@@ -31,22 +34,41 @@ def auxiliary_query(primary: DataFrame, aux: DataFrame, lo, hi) -> DataFrame:
     return primary.join(wanted, ["pid", "row_id"], "left_semi")
 
 
+def _merged(store: Store, lo: float, hi: float, path: str, inner_of) -> Store:
+    """A store whose segments that meet [lo, hi] are replaced by sorted ones, cut at ``inner_of(segments)``. Those segments alone
+    are read and written; the new log retires them, and all others are shared with the old store."""
+    spark = store.spark
+    found = overlapping(store, lo, hi).select("path", "min_key", "n_rows").collect()
+    inner, uid = inner_of(found), uuid.uuid4().hex
+    bounds = [float("-inf"), *inner, float("inf")]
+    key = F.col(store.key).cast("double")
+    pid = F.least(pid_by_bounds(key, F.array(*[F.lit(b) for b in bounds])), F.lit(len(bounds) - 2))
+    rows = store.read(sorted(r.path for r in found)).drop("version", "pid", "is_stray", "sub")
+    source = rows.columns
+    # merged segments hold several epochs: the log's epoch is null, the rows keep theirs
+    placed = rows.withColumns({"pid": pid, "version": F.lit(None).cast("int"), "is_stray": F.lit(False), "oob": F.lit(False), "lo": F.lit(None).cast("double"), "hi": F.lit(None).cast("double")})
+    log = f"{path}/log/{uid}/round=0"
+    write_round(placed, path, store.key, Options(partitions=len(bounds) - 1), 0, log, source, epochs=False)
+    retired = spark.createDataFrame([("retired", r.path) for r in found], "kind string, path string")
+    retired.write.parquet(f"{path}/log/{uid}/retired")
+    return commit(spark, path, store.key, [*store.snapshot.logs, log, f"{path}/log/{uid}/retired"], store.snapshot.tables, store.schema, True)
+
+
 def compact(store: Store, lo: float, hi: float, pieces: int, path: str) -> Store:
-    """A store whose segments that meet [lo, hi] are merged into ``pieces`` sorted ones; the rest is carried over by copy of
-    its rows, so that readers of the old store are left alone."""
-    spark, data = store.spark, store.data
-    runs = overlapping(store, lo, hi).select("path").distinct().withColumn("__hit", F.lit(True))
-    tagged = data.withColumn("__path", F.input_file_name()).join(runs.withColumnRenamed("path", "__path"), "__path", "left").drop("__path")
-    merged = tagged.filter("__hit").drop("__hit").repartitionByRange(pieces, store.key).sortWithinPartitions(store.key)
-    names = [c for c in data.columns if c != "round"]
-    merged.select(*names).write.mode("overwrite").parquet(f"{path}/data/round=1000000")
-    tagged.filter(F.col("__hit").isNull()).select(*names).write.mode("overwrite").parquet(f"{path}/data/round=0")
-    return commit(spark, path, store.key)
+    """Segments that meet [lo, hi] are merged into about ``pieces`` sorted ones, cut by what the manifest knows."""
+    return _merged(store, lo, hi, path, lambda found: cuts([(r.min_key, r.n_rows) for r in found], pieces))
 
 
 def refine(store: Store, lo: float, hi: float, path: str) -> Store:
-    """A query splits what it read at its own ends: rows inside [lo, hi] become one sorted run."""
-    return compact(store, lo, hi, 1, path)
+    """A query splits what it read at its own ends: rows inside [lo, hi] become one sorted run, those to either side others."""
+    return _merged(store, lo, hi, path, lambda found: [lo, math.nextafter(hi, math.inf)] if found else [])
+
+
+def rows_rewritten(old: Store, new: Store) -> tuple[int, int]:
+    """(rows, bytes) of segments that are in the new store only."""
+    own = new.manifest.select("path", "n_rows", "n_bytes").join(old.manifest.select("path"), "path", "left_anti")
+    got = own.agg(F.coalesce(F.sum("n_rows"), F.lit(0)), F.coalesce(F.sum("n_bytes"), F.lit(0))).first()
+    return got[0], got[1]
 
 
 def advise(selectivity: float, queries: float, data_bytes: float, read_rate: float, write_rate: float, partitions: int, versions: int, point_only: bool = False) -> tuple[str, dict[str, float]]:
@@ -63,11 +85,6 @@ def advise(selectivity: float, queries: float, data_bytes: float, read_rate: flo
     return min(costs, key=costs.get), costs
 
 
-def layout(df: DataFrame, key: str, table: PartitionTable, options: Options) -> DataFrame:
-    """Route and place by one static table."""
-    return shuffle_to_owner(route(df, key, table), table.partitions, options.receivers)
-
-
 def answers_equal(store: Store, lo: float, hi: float, source: DataFrame, columns: list[str]) -> DataFrame:
     """(missing, extra): rows that a range query loses or invents against a scan of the source."""
     got, want = range_query(store, lo, hi).select(*columns), source.filter(F.col(store.key).between(lo, hi)).select(*columns)

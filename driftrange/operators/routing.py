@@ -28,9 +28,12 @@ def route(df: DataFrame, key: str, table: PartitionTable) -> DataFrame:
 
 
 def pid_by_bounds(value: Column, bounds: Column) -> Column:
-    """Partition by a bounds column, for rows of several epochs with a table each; linear in the table's length."""
-    inner = F.size(F.filter(bounds, lambda b: b <= value)) - 1
-    return F.least(F.greatest(inner, F.lit(0)), F.size(bounds) - 2).cast("int")
+    """Partition by a bounds column, for rows of several epochs with a table each: a binary search in steps of falling
+    powers of two, for tables of up to 65,536 partitions. Values that are no numbers go last, those below go first."""
+    steps = F.array(*[F.lit(1 << i) for i in range(16, -1, -1)])
+    # past the table's end there is no bound, and the step is not taken
+    at = F.aggregate(steps, F.lit(0), lambda at, step: F.when(F.get(bounds, at + step) <= value, at + step).otherwise(at))
+    return F.when(bounds.isNotNull() & value.isNotNull(), F.least(at, F.size(bounds) - 2)).cast("int")
 
 
 def shuffle_to_owner(df: DataFrame, partitions: int, receivers: int | None = None, pid: str = "pid") -> DataFrame:
@@ -39,12 +42,6 @@ def shuffle_to_owner(df: DataFrame, partitions: int, receivers: int | None = Non
     return df.repartitionById(n, F.least(F.greatest(F.floor(F.col(pid) * n / partitions), F.lit(0)), F.lit(n - 1)).cast("int"))
 
 
-def salted(df: DataFrame, pid: str, hot: list[int], ways: int) -> DataFrame:
-    """Rows of hot partitions dealt over ``ways`` receivers; segments keep their true ranges, so queries stay right."""
-    salt = F.when(F.col(pid).isin(hot), F.pmod(F.monotonically_increasing_id(), F.lit(ways))).otherwise(0)
-    return df.withColumn("salt", salt.cast("int"))
-
-
 def hash_route(df: DataFrame, column: str, partitions: int) -> DataFrame:
     """The hash layout: owner by the id's remainder."""
     return df.withColumn("pid", F.pmod(F.col(column), F.lit(partitions)).cast("int"))

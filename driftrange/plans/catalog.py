@@ -361,7 +361,11 @@ _OPTIONS = Options(partitions=P, ranks=R, pivots=64, oob_capacity=64, bootstrap_
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + os.path.join(tempfile.gettempdir(), "driftrange-shared")
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        root = "file://" + os.path.join(tempfile.gettempdir(), "driftrange-shared")
     return f"{root.rstrip('/')}/driftrange/{name}-{uuid.uuid4().hex}"
 
 

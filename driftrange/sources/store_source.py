@@ -32,16 +32,41 @@ class StoreReader(DataSourceReader):
         import pyarrow.compute as pc
         import pyarrow.dataset as ds
 
-        root = self.options["path"].removeprefix("file://")
-        found = ds.dataset(f"{root}/manifest").to_table(columns=["path"], filter=(pc.field("min_key") <= self.hi) & (pc.field("max_key") >= self.lo))
-        return [_Files(p.removeprefix("file://")) for p in sorted(set(found.column("path").to_pylist()))]
+        fs, root = _filesystem(self.options["path"])
+        numbers = [int(x.path.rsplit("at=", 1)[1].split("/")[0]) for x in fs.get_file_info(_selector(f"{root}/snapshots")) if x.path.endswith("/_SUCCESS")]
+        snapshot = ds.dataset(f"{root}/snapshots/at={max(numbers)}", filesystem=fs).to_table().to_pylist()[0]
+        segments, retired = [], set()
+        for log in snapshot["logs"]:
+            fs, root = _filesystem(log)
+            rows = ds.dataset(root, filesystem=fs).to_table(columns=["kind", "path", *(["min_key", "max_key"] if not log.endswith("/retired") else [])])
+            retired |= set(rows.filter(pc.field("kind") == "retired").column("path").to_pylist())
+            if not log.endswith("/retired"):
+                segments += rows.filter((pc.field("kind") == "segment") & (pc.field("min_key") <= self.hi) & (pc.field("max_key") >= self.lo)).column("path").to_pylist()
+        return [_Files(p) for p in sorted(set(segments) - retired)]
 
     def read(self, partition):
         import pyarrow.parquet as pq
 
+        fs, path = _filesystem(partition.path)
         names = [f.name for f in self.schema.fields]
-        for batch in pq.ParquetFile(partition.path).iter_batches(columns=names):
-            yield batch.select(names)
+        with fs.open_input_file(path) as file:
+            for batch in pq.ParquetFile(file).iter_batches(columns=names):
+                yield batch.select(names)
+
+
+def _filesystem(path: str):
+    """Any file system that Arrow knows by its URI."""
+    from pyarrow import fs
+
+    from ..operators.storage import _qualified
+
+    return fs.FileSystem.from_uri(_qualified(path))
+
+
+def _selector(root: str):
+    from pyarrow import fs
+
+    return fs.FileSelector(root, recursive=True, allow_not_found=True)
 
 
 class StoreSource(DataSource):

@@ -1,71 +1,81 @@
 """Adaptive ingest of a stream: one round per micro-batch, by foreachBatch.
 
-A micro-batch writes to the directory of its own number, so that a replayed batch replaces its files and changes nothing
-else; held rows and the controller's tables and counters are kept as files beside them, so that a restarted driver
-continues with ``resume``. The manifest is written by ``finish``.
+A micro-batch is a round with the number of the batch: taken again, it replaces its own log and counters and changes
+nothing else. After it, the controller's tables and the names of held files are kept as a file beside the logs, so that a
+restarted driver continues from there; ``start`` does so by itself. The snapshot is written by ``finish``.
 """
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from ..config import Options
-from ..operators.ingest import Controller, observe, routed, stray
-from ..operators.storage import Store, append, commit
-
-def _ddl(schema) -> str:
-    return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in schema.fields)
-
-
-_NO_TABLES = "epoch int, version int, bounds array<double>, older array<double>"
+from ..operators.ingest import Controller, Ingest
+from ..operators.storage import Store, ready
 
 
 class StreamIngest:
     def __init__(self, key: str, path: str, options: Options):
-        self.key, self.path, self.options, self.controller = key, path, options, Controller(options)
-        self.held: DataFrame | None = None
+        self.key, self.path, self.options = key, path, options
+        self.work: Ingest | None = None
         self.last = -1
+        self.progress: list[dict] = []
+
+    @property
+    def controller(self) -> Controller | None:
+        return self.work.controller if self.work else None
 
     def on_batch(self, batch: DataFrame, number: int) -> None:
         """``batch``: rows with epoch, rank."""
         if number <= self.last:
             return  # replayed: its files are there
+        from ..shipping import ship
+
         spark = batch.sparkSession
-        rows = batch.withColumn("in_flight", F.lit(False))
-        rows = rows if self.held is None else rows.unionByName(self.held)
-        have = any(x.table for x in self.controller.lanes.values())
-        placed = routed(rows, self.key, self.controller.tables(spark) if have else spark.createDataFrame([], _NO_TABLES))
-        append(stray(placed.filter(~F.col("oob")), self.key, self.options), self.path, self.key, self.options, number)
-        placed.filter("oob").select(*rows.columns).write.mode("overwrite").parquet(f"{self.path}/held/at={number}")
-        self.held = spark.read.schema(rows.schema).parquet(f"{self.path}/held/at={number}")
-        observe(self.controller, placed, self.key)
+        ship(spark)
+        if self.work is None:
+            self.work = Ingest(spark, self.key, self.path, self.options, batch.schema, Controller(self.options), "stream")
+        # a batch that failed half-way left tables in this process that it has no file for
+        before = self.work.controller.state()
+        try:
+            reasons = self.work.take(batch, number)
+        except Exception:
+            self.work.controller.lanes.clear()
+            self.work.controller.restore(before)
+            raise
         self.last = number
+        state = json.dumps({"controller": self.work.controller.state(), "held": self.work.held, "rounds": self.work.rounds, "schema": batch.schema.jsonValue()})
         # the last write of a batch: a batch without it is taken again
-        spark.createDataFrame([(self.controller.state(),)], "state string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state/at={number}")
+        spark.createDataFrame([(state,)], "state string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state/at={number}")
+        self.progress.append({"batch": number, "replans": {int(e): r for e, r in reasons.items()}, "held_files": len(self.work.held)})
+
+    def resume(self, spark, schema=None) -> StreamIngest:
+        """Continue after the last batch whose state was written, if there is one."""
+        from pyspark.sql.types import StructType
 
-    def resume(self, spark, schema) -> StreamIngest:
-        """Continue after the last batch whose state was written; ``schema`` is that of the stream's rows."""
-        root = spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/state")
-        fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
-        ready = [int(x.getPath().getParent().getName().removeprefix("at=")) for x in fs.globStatus(spark._jvm.org.apache.hadoop.fs.Path(root, "at=*/_SUCCESS")) or []]
-        if ready:
-            self.last = max(ready)
-            self.controller.restore(spark.read.parquet(f"{self.path}/state/at={self.last}").first().state)
-            self.held = spark.read.schema(f"{_ddl(schema)}, in_flight boolean").parquet(f"{self.path}/held/at={self.last}")
+        numbers = ready(spark, f"{self.path}/state")
+        if numbers:
+            self.last = numbers[-1]
+            state = json.loads(spark.read.parquet(f"{self.path}/state/at={self.last}").first().state)
+            self.work = Ingest(spark, self.key, self.path, self.options, schema or StructType.fromJson(state["schema"]), Controller(self.options), "stream")
+            self.work.controller.restore(state["controller"])
+            self.work.held, self.work.rounds = state["held"], state["rounds"]
         return self
 
     def finish(self, spark) -> Store:
-        if self.held is not None:
-            placed = routed(self.held, self.key, self.controller.tables(spark))
-            observe(self.controller, placed, self.key, force=True)
-            placed = routed(self.held, self.key, self.controller.tables(spark))
-            append(stray(placed, self.key, self.options), self.path, self.key, self.options, self.last + 1)
-        return commit(spark, self.path, self.key)
+        """The end of the epochs that the stream brought: what is held gets a table, and everything can be read. Rows of an
+        epoch that come later are rounds of the next call: late segments of their own."""
+        if self.work is None:
+            raise ValueError("no batch has come")
+        self.work.flush(self.last + 1)
+        self.last = max(self.work.rounds)
+        return self.work.commit()
 
 
 def start(stream: DataFrame, key: str, path: str, options: Options, checkpoint: str):
-    """A started query over a stream with epoch and rank, and the ingest it feeds."""
-    ingest = StreamIngest(key, path, options)
+    """A started query over a stream with epoch and rank, and the ingest it feeds, which takes up where one before it stopped."""
+    ingest = StreamIngest(key, path, options).resume(stream.sparkSession)
     query = stream.writeStream.foreachBatch(ingest.on_batch).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     return query, ingest
