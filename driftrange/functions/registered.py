@@ -27,8 +27,8 @@ def pivot_quantile(edges: Column, q: Column) -> Column:
 
 
 def register(spark) -> None:
-    """dr_pivots(keys, k) and dr_pivot_union(edges, mass, k) as grouped aggregates, dr_route(key, bounds) and dr_fnv64(x)
-    vectorised, dr_zipf(n, theta, seed) as a table, dr_cdf(edges, x) and dr_quantile(edges, q) as SQL expressions."""
+    """dr_pivots(keys, k) and dr_pivot_union(edges, mass, k) as grouped aggregates, dr_fnv64(x) vectorised,
+    dr_zipf(n, theta, seed) as a table, and dr_route(key, bounds), dr_cdf(edges, x) and dr_quantile(edges, q) as SQL expressions."""
     from ..model import Pivots
     from ..operators.pivots import bootstrap_pivots, union_pivots
     from ..shipping import ship
@@ -41,10 +41,6 @@ def register(spark) -> None:
         got = bootstrap_pivots(keys.dropna().to_numpy(), int(k.iloc[0]))
         return list(got.edges) if got else []
 
-    @pandas_udf("int")
-    def dr_route(keys: pd.Series, bounds: pd.Series) -> pd.Series:
-        return pd.Series([int(np.searchsorted(b, k, side="right")) - 1 for k, b in zip(keys, bounds, strict=True)])
-
     @udtf(returnType="i: int, start: int")
     class Zipf:
         def eval(self, n: int, theta: float, seed: int) -> Iterator:
@@ -63,10 +59,11 @@ def register(spark) -> None:
 
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dr_cdf(edges ARRAY<DOUBLE>, x DOUBLE) RETURNS DOUBLE RETURN aggregate(transform(sequence(0, size(edges) - 2), i -> CASE WHEN x >= get(edges, i + 1) THEN 1D WHEN x <= get(edges, i) THEN 0D ELSE (x - get(edges, i)) / (get(edges, i + 1) - get(edges, i)) END), 0D, (a, b) -> a + b) / (size(edges) - 1)")
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION dr_quantile(edges ARRAY<DOUBLE>, q DOUBLE) RETURNS DOUBLE RETURN get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT)) + (q * (size(edges) - 1) - least(floor(q * (size(edges) - 1)), size(edges) - 2)) * (get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT) + 1) - get(edges, cast(least(floor(q * (size(edges) - 1)), size(edges) - 2) AS INT)))")
+    steps = ", ".join(str(1 << i) for i in range(16, -1, -1))
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION dr_route(key DOUBLE, bounds ARRAY<DOUBLE>) RETURNS INT RETURN aggregate(array({steps}), -1, (at, step) -> CASE WHEN get(bounds, at + step) <= key THEN at + step ELSE at END)")
     spark.udf.register("dr_pivots", dr_pivots)
     spark.udf.register("dr_pivot_union", dr_pivot_union)
     spark.udf.register("dr_fnv64", dr_fnv64)
-    spark.udf.register("dr_route", dr_route)
     spark.udtf.register("dr_zipf", Zipf)
 
 

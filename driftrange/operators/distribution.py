@@ -24,11 +24,3 @@ def estimated_quantiles(df: DataFrame, key: str, probabilities: list[float], est
     if estimator == "reservoir":
         return df.sample(0.1, seed=11).groupBy(*groups).agg(F.percentile_approx(key, at, 10_000).alias("q"))
     raise ValueError(estimator)
-
-
-def observed(df: DataFrame, key: str, name: str = "round"):
-    """The frame and an observation that collects statistics while it is written: no pass of its own."""
-    from pyspark.sql import Observation
-
-    seen = Observation(name)
-    return df.observe(seen, F.count("*").alias("n"), F.min(key).alias("low"), F.max(key).alias("high"), F.expr(f"kll_sketch_agg_double({key})").alias("sketch")), seen

@@ -72,7 +72,9 @@ class Controller:
             self._install(lane, lane.pending)
             return None
         stats.first, stats.rounds_since = lane.table is None, lane.since
-        return first_reason(self.triggers, stats) or ("flush" if force else None)
+        if force:
+            return "bootstrap" if stats.first else "flush"
+        return first_reason(self.triggers, stats)
 
     def replan(self, epoch, union: Pivots | None, reason: str, force: bool = False) -> str | None:
         """Cut a new table from the pivots of all ranks."""
@@ -178,7 +180,7 @@ class Ingest:
     def __init__(self, spark: SparkSession, key: str, path: str, options: Options, schema, controller: Controller, run: str | None = None):
         self.spark, self.key, self.path, self.options, self.controller = spark, key, path, options, controller
         # schema: of the rows that come in, epoch and rank included; in_flight is not kept
-        self.schema, self.run, self.rounds, self.held = schema, run or uuid.uuid4().hex, [], []
+        self.schema, self.run, self.rounds, self.held, self.latest = schema, run or uuid.uuid4().hex, [], [], 0
         self.source = [f.name for f in schema.fields]
 
     def log(self, at: int) -> str:
@@ -197,6 +199,7 @@ class Ingest:
         write_round(placed, self.path, self.key, self.options, at, self.log(at), self.source)
         if at not in self.rounds:
             self.rounds.append(at)
+        self.latest = at
         return self._logs(at)
 
     def _logs(self, *rounds: int) -> DataFrame:
@@ -257,7 +260,7 @@ class Ingest:
     def flush(self, at: int) -> None:
         """End of the epochs: everything that is held gets a table and is written."""
         if self.held:
-            self._replan(max(self.rounds), None, force=True)
+            self._replan(self.latest, None, force=True)
             self._write(self._held(), at, last=True)
             self.held = []
 

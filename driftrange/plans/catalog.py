@@ -412,7 +412,7 @@ def _strays(s, d):
     for policy in ("mix", "separate", "drain"):
         m = store(s, d, replace(_OPTIONS, stray_policy=policy, subpartitions=1), w.plasma_intra).manifest
         strays[policy] = m.filter("is_stray").count()
-        amps[policy] = measures.key_read_amp(m.filter("not is_stray"), probes, P).agg(F.avg("amp")).first()[0]
+        amps[policy] = measures.key_read_amp(m, probes, P).agg(F.avg("amp")).first()[0]
     return s.createDataFrame([(strays["drain"] == 0, amps["separate"] <= amps["mix"] * 1.02)], "drain_has_none boolean, separate_not_worse boolean")
 
 
@@ -445,7 +445,14 @@ entry("range_union_of_intervals", f"WITH {w.PLASMA_SQL} SELECT event_id, energy
 entry("point_query_key", f"WITH {w.PLASMA_SQL} SELECT event_id FROM plasma WHERE energy = (SELECT max(energy) FROM plasma)")(
     lambda s, d: query.point_query(store(s, d), w.plasma(s, d).agg(F.max("energy")).first()[0]).select("event_id")
 )
-entry("point_query_id", "SELECT event_id, value FROM events WHERE event_id = 77")(lambda s, d: hash_route(w.table(s, d, "events"), "event_id", P).filter((F.col("pid") == 77 % P) & (F.col("event_id") == 77)).select("event_id", "value"))
+@entry("point_query_id", "SELECT event_id, value FROM events WHERE event_id = 77")
+def _point_by_id(s, d):
+    """By the stored hash layout: the folder of one remainder is read."""
+    path = scratch(s, "hash")
+    baselines.hash_layout(w.table(s, d, "events"), "event_id", P, path)
+    return s.read.parquet(path).filter((F.col("pid") == 77 % P) & (F.col("event_id") == 77)).select("event_id", "value")
+
+
 _BATCH = [(i, 0.1 * i * i, 0.1 * i * i + 0.3) for i in range(20)]
 _BATCH_SQL = "q AS (SELECT CAST(i AS INTEGER) AS qid, 0.1E0 * i * i AS lo, 0.1E0 * i * i + 0.3E0 AS hi FROM range(0, 20) g(i))"
 for _how, _bins in (("nested", None), ("binned", [float(x) for x in range(0, 66, 2)])):

@@ -162,6 +162,74 @@ def _distance(s, d):
     return s.createDataFrame([(far[0] > far[1] > far[2],)], "falls_with_pivots boolean")
 
 
+def _interval_sql(rounds: int, replans: int) -> str:
+    """Rounds of an epoch end with a replan every ceil(rounds / replans) rounds after its first table."""
+    o = c._OPTIONS
+    return f"""WITH {w.PLASMA_SQL}, place AS (SELECT epoch, row_number() OVER (PARTITION BY epoch ORDER BY event_id) AS r, count(*) OVER (PARTITION BY epoch) AS n FROM plasma),
+turn AS (SELECT DISTINCT epoch, CASE WHEN r <= {o.bootstrap_rows} THEN 0 ELSE (r - 1 - {o.bootstrap_rows}) // greatest(1, CAST(ceil((n - {o.bootstrap_rows}) / {rounds}.0E0) AS BIGINT)) + 1 END AS t FROM place)
+SELECT epoch, count(*) FILTER (t > 0) // {-(-rounds // replans)} AS n FROM turn GROUP BY epoch"""
+
+
+for _n in (2, 3, 6):
+    entry(f"interval_trigger_rounds_{_n}", _interval_sql(6, _n))(
+        # buffers that never fill: replans come from the interval alone
+        lambda s, d, n=_n: store(s, d, replace(c._OPTIONS, rebalance_per_epoch=n, oob_capacity=1 << 30), rounds=6).tables.groupBy("epoch").agg(F.count_if(F.col("reason") == "interval").alias("n"))
+    )
+
+
+@entry("stray_read_amp", "SELECT CAST(12 AS BIGINT) AS epochs, TRUE AS p50_not_worse, TRUE AS p99_not_worse")
+def _stray_amp(s, d):
+    """Read amplification at keys of every epoch, strays and all, median and 99th percentile of the probes."""
+    probes = w.plasma_intra(s, d).groupBy("epoch").agg(F.percentile_approx("energy", [i / 100 for i in range(1, 100)], 1000).alias("q")).select("epoch", F.explode("q").alias("probe"))
+    got = {}
+    for policy in ("mix", "separate"):
+        m = store(s, d, replace(c._OPTIONS, stray_policy=policy, subpartitions=1), w.plasma_intra).manifest
+        by_epoch = measures.key_read_amp(m, probes, P).groupBy("epoch").agg(F.percentile("amp", F.lit(0.5)).alias("p50"), F.percentile("amp", F.lit(0.99)).alias("p99"))
+        got[policy] = by_epoch.agg(F.count("*").alias("n"), F.avg("p50").alias("p50"), F.avg("p99").alias("p99")).first()
+    return s.createDataFrame([(got["separate"].n, got["separate"].p50 <= got["mix"].p50 * 1.02, got["separate"].p99 <= got["mix"].p99 * 1.02)], "epochs long, p50_not_worse boolean, p99_not_worse boolean")
+
+
+@entry("bytes_opened", f"{_SELECTIVE_SQL} SELECT qid, count(*) AS n, TRUE AS only_overlapping, TRUE AS less_than_all FROM q JOIN plasma ON energy BETWEEN lo AND hi WHERE qid IN (10, 100, 1000) GROUP BY qid")
+def _opened(s, d):
+    """Files and bytes that the scan itself reports, against the segments that overlap; rows of the answer."""
+    st, out = store(s, d), []
+    whole = st.manifest.agg(F.sum("n_bytes")).first()[0]
+    for r in _selective(s, d).filter("qid in (10, 100, 1000)").collect():
+        need = query.overlapping(st, r.lo, r.hi).agg(F.count("*").alias("files"), F.sum("n_bytes").alias("bytes")).first()
+        got = query.opened(st, r.lo, r.hi)
+        out.append((r.qid, query.range_query(st, r.lo, r.hi).count(), got == (need.files, need.bytes), got[1] < whole))
+    return s.createDataFrame(out, "qid int, n long, only_overlapping boolean, less_than_all boolean")
+
+
+@entry("refinement_by_query", "SELECT CAST(i AS INTEGER) AS number, TRUE AS rewrites_overlap_only, TRUE AS answers_kept FROM range(0, 3) g(i)")
+def _refined(s, d):
+    """Refinement by successive queries: each rewrites the segments that it read and no others."""
+    st, out, rows = store(s, d), [], w.plasma(s, d)
+    for i, (lo, hi) in enumerate(((16.0, 18.0), (17.0, 20.0), (16.0, 18.0))):
+        need = query.overlapping(st, lo, hi).agg(F.sum("n_rows")).first()[0]
+        new = extensions.refine(st, lo, hi, scratch(s, "refined"))
+        same = query.range_query(new, lo, hi).count() == rows.filter(F.col("energy").between(lo, hi)).count()
+        out.append((i, extensions.rows_rewritten(st, new)[0] == need, same and new.manifest.agg(F.sum("n_rows")).first()[0] == rows.count()))
+        st = new
+    return s.createDataFrame(out, "number int, rewrites_overlap_only boolean, answers_kept boolean")
+
+
+@entry("write_bytes_by_layout", "SELECT TRUE AS adaptive_near_raw, TRUE AS sort_twice_and_more, TRUE AS held_shown")
+def _bytes(s, d):
+    """Bytes of files: segments and held rows of the adaptive layout, and raw files written before a sort and its output."""
+    st, rows = store(s, d), w.plasma(s, d)
+    log = st.log.groupBy("kind").agg(F.sum("n_bytes").alias("n"), F.sum("n_rows").alias("r")).collect()
+    kind = {r.kind: r for r in log}
+    size = lambda path: sum(r.length for r in s.read.format("binaryFile").option("pathGlobFilter", "*.parquet").load(path).select("length").collect())
+    raw, after = scratch(s, "raw"), scratch(s, "sorted")
+    baselines.raw_write(rows, raw)
+    baselines.global_sort(rows, "energy", P, after)
+    taken, held = size(raw), kind["held"].r if "held" in kind else 0
+    # rows: every one is written once as a segment's; those held were written once more before
+    adaptive = (kind["segment"].r + held) / rows.count()
+    return s.createDataFrame([(1.0 <= adaptive < 1.5, (taken + size(after)) / taken > 1.5, held > 0)], "adaptive_near_raw boolean, sort_twice_and_more boolean, held_shown boolean")
+
+
 entry("stray_share_bounded", "SELECT TRUE AS bounded, TRUE AS some")(
     lambda s, d: store(s, d).manifest.agg(F.sum("n_rows").alias("n"), F.coalesce(F.sum(F.when(F.col("is_stray"), F.col("n_rows"))), F.lit(0)).alias("x")).select((F.col("x") < F.col("n") / 4).alias("bounded"), (F.col("x") > 0).alias("some"))
 )

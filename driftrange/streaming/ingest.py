@@ -16,6 +16,10 @@ from ..operators.ingest import Controller, Ingest
 from ..operators.storage import Store, ready
 
 
+#: Rounds from here on are flushes; those below have the numbers of their batches.
+_FLUSHES = 1_000_000_000
+
+
 class StreamIngest:
     def __init__(self, key: str, path: str, options: Options):
         self.key, self.path, self.options = key, path, options
@@ -46,11 +50,14 @@ class StreamIngest:
             self.work.controller.restore(before)
             raise
         self.last = number
-        state = json.dumps({"controller": self.work.controller.state(), "held": self.work.held, "rounds": self.work.rounds, "schema": batch.schema.jsonValue()})
-        # the last write of a batch: a batch without it is taken again
-        spark.createDataFrame([(state,)], "state string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state/at={number}")
+        self._save()  # the last write of a batch: a batch without it is taken again
         self.progress.append({"batch": number, "replans": {int(e): r for e, r in reasons.items()}, "held_files": len(self.work.held)})
 
+    def _save(self) -> None:
+        work = self.work
+        state = json.dumps({"controller": work.controller.state(), "held": work.held, "rounds": work.rounds, "latest": work.latest, "schema": work.schema.jsonValue()})
+        work.spark.createDataFrame([(state,)], "state string").coalesce(1).write.mode("overwrite").parquet(f"{self.path}/state/at={self.last}")
+
     def resume(self, spark, schema=None) -> StreamIngest:
         """Continue after the last batch whose state was written, if there is one."""
         from pyspark.sql.types import StructType
@@ -61,7 +68,7 @@ class StreamIngest:
             state = json.loads(spark.read.parquet(f"{self.path}/state/at={self.last}").first().state)
             self.work = Ingest(spark, self.key, self.path, self.options, schema or StructType.fromJson(state["schema"]), Controller(self.options), "stream")
             self.work.controller.restore(state["controller"])
-            self.work.held, self.work.rounds = state["held"], state["rounds"]
+            self.work.held, self.work.rounds, self.work.latest = state["held"], state["rounds"], state["latest"]
         return self
 
     def finish(self, spark) -> Store:
@@ -69,8 +76,8 @@ class StreamIngest:
         epoch that come later are rounds of the next call: late segments of their own."""
         if self.work is None:
             raise ValueError("no batch has come")
-        self.work.flush(self.last + 1)
-        self.last = max(self.work.rounds)
+        self.work.flush(_FLUSHES + sum(at >= _FLUSHES for at in self.work.rounds))
+        self._save()
         return self.work.commit()
 
 
