@@ -459,7 +459,7 @@ def _counted(docs, modulus: int):
     from pyspark.sql import functions as F
 
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    n = 2 * shuffle_width(docs.sparkSession)
+    n = 4 * shuffle_width(docs.sparkSession)
 
     def cut(batches):
         for ordinal, table in tk.blocks(batches, limit=BLOCK_BYTES):
