@@ -7,7 +7,7 @@ import tempfile
 import uuid
 
 import numpy as np
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import Options, memory_footprint
@@ -525,10 +525,13 @@ def _split(s, d):
     return s.createDataFrame([(bool(got["waf"] > 1), got["splits"] + 1 == got["ranges"])], "amplifies boolean, bounded boolean")
 
 
-@entry("shuffle_only_sink", "SELECT TRUE AS ran")
+@entry("shuffle_only_sink", "SELECT count(*) AS n, min(value) AS lo, max(value) AS hi FROM events")
 def _noop(s, d):
-    baselines.shuffle_only(w.table(s, d, "events"), "value", _events_table(s, d))
-    return s.createDataFrame([(True,)], "ran boolean")
+    """What the sink that keeps nothing was given."""
+    seen = Observation()
+    rows = w.table(s, d, "events").observe(seen, F.count("*").alias("n"), F.min("value").alias("lo"), F.max("value").alias("hi"))
+    baselines.shuffle_only(rows, "value", _events_table(s, d))
+    return s.createDataFrame([tuple(seen.get[x] for x in ("n", "lo", "hi"))], "n long, lo double, hi double")
 
 
 @entry("raw_write_rows", "SELECT count(*) AS n FROM events")

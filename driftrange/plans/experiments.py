@@ -309,9 +309,17 @@ entry("op_unpivot", "SELECT o_orderkey, name, val FROM (SELECT o_orderkey, CAST(
 )
 entry("op_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 10 OFFSET 5")(lambda s, d: w.table(s, d, "orders").select("o_orderkey").orderBy("o_orderkey").offset(5).limit(10))
 entry("op_cross_join", "SELECT r_name, n_name FROM region, nation")(lambda s, d: w.table(s, d, "region").select("r_name").crossJoin(F.broadcast(w.table(s, d, "nation").select("n_name"))))
-entry("op_sampling", "SELECT o_orderstatus, count(*) AS n FROM orders WHERE o_orderstatus = 'F' GROUP BY 1")(
-    lambda s, d: w.table(s, d, "orders").sampleBy("o_orderstatus", {"F": 1.0}, seed=3).groupBy("o_orderstatus").agg(F.count("*").alias("n"))
-)
+@entry("op_sampling", "SELECT o_orderstatus, count(*) AS n, TRUE AS near_its_share, TRUE AS of_the_table FROM orders WHERE o_orderstatus IN ('F', 'O') GROUP BY 1")
+def _sampled(s, d):
+    """A stratified sample: each stratum's rows lie within six deviations of its share, and all are rows of the table."""
+    orders, shares = w.table(s, d, "orders"), {"F": 0.25, "O": 0.5}
+    got = orders.sampleBy("o_orderstatus", shares, seed=3).select("o_orderkey", "o_orderstatus").groupBy("o_orderstatus").agg(F.count("*").alias("got"), F.count_distinct("o_orderkey").alias("keys"))
+    share = F.when(F.col("o_orderstatus") == "F", shares["F"]).otherwise(shares["O"])
+    both = orders.filter("o_orderstatus in ('F', 'O')").groupBy("o_orderstatus").agg(F.count("*").alias("n")).join(got, "o_orderstatus", "left")
+    near = F.abs(F.col("got") - share * F.col("n")) <= 6 * F.sqrt(share * (1 - share) * F.col("n"))
+    return both.select("o_orderstatus", "n", near.alias("near_its_share"), (F.col("keys") == F.col("got")).alias("of_the_table"))
+
+
 entry("op_window_values", "SELECT event_id, first_value(value) OVER x AS a, last_value(value) OVER x AS b, nth_value(value, 2) OVER x AS c, round(cume_dist() OVER (PARTITION BY user_id ORDER BY ts, event_id), 6) AS e FROM events WINDOW x AS (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)")(
     lambda s, d: w.table(s, d, "events").selectExpr(
         "event_id", *(f"{f} OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS {n}" for f, n in (("first_value(value)", "a"), ("last_value(value)", "b"), ("nth_value(value, 2)", "c"))), "round(cume_dist() OVER (PARTITION BY user_id ORDER BY ts, event_id), 6) AS e")

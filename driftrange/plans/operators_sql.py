@@ -22,8 +22,8 @@ for _how, _sql in (("inner", "JOIN"), ("left", "LEFT JOIN"), ("right", "RIGHT JO
         lambda s, d, how=_how: table(s, d, "customer").join(table(s, d, "orders").filter("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), how).select("c_custkey", "o_orderkey")
     )
 for _how, _sql in (("semi", "IN"), ("anti", "NOT IN")):
-    entry(f"op_join_{_how}", f"SELECT c_custkey FROM customer WHERE c_custkey {_sql} (SELECT o_custkey FROM orders WHERE o_custkey IS NOT NULL)")(
-        lambda s, d, how=_how: table(s, d, "customer").join(table(s, d, "orders"), F.col("c_custkey") == F.col("o_custkey"), f"left_{how}").select("c_custkey")
+    entry(f"op_join_{_how}", f"SELECT c_custkey FROM customer WHERE c_custkey {_sql} (SELECT o_custkey FROM orders WHERE o_totalprice > 400000 AND o_custkey IS NOT NULL)")(
+        lambda s, d, how=_how: table(s, d, "customer").join(table(s, d, "orders").filter("o_totalprice > 400000"), F.col("c_custkey") == F.col("o_custkey"), f"left_{how}").select("c_custkey")
     )
 entry("op_join_star", """SELECT n_name, count(*) AS n, round(sum(l_extendedprice), 2) AS price FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey
 WHERE l_extendedprice BETWEEN 20000 AND 21000 GROUP BY n_name""")(
@@ -81,8 +81,8 @@ entry("op_topk_per_group", "SELECT event_type, event_id FROM events QUALIFY row_
     lambda s, d: table(s, d, "events").withColumn("r", F.row_number().over(Window.partitionBy("event_type").orderBy(F.desc("value"), "event_id"))).filter("r <= 3").select("event_type", "event_id")
 )
 for _name, _sql in (("union", "UNION ALL"), ("intersect", "INTERSECT"), ("except", "EXCEPT")):
-    entry(f"op_set_{_name}", f"SELECT user_id FROM events WHERE value > 60 {_sql} SELECT user_id FROM events WHERE value < 20")(
-        lambda s, d, name={"union": "unionByName", "intersect": "intersect", "except": "subtract"}[_name]: getattr(table(s, d, "events").filter("value > 60").select("user_id"), name)(table(s, d, "events").filter("value < 20").select("user_id"))
+    entry(f"op_set_{_name}", f"SELECT user_id, event_type FROM events WHERE value > 60 {_sql} SELECT user_id, event_type FROM events WHERE value BETWEEN 60 AND 80")(
+        lambda s, d, name={"union": "unionByName", "intersect": "intersect", "except": "subtract"}[_name]: getattr(table(s, d, "events").filter("value > 60").select("user_id", "event_type"), name)(table(s, d, "events").filter("value between 60 and 80").select("user_id", "event_type"))
     )
 entry("op_string", "SELECT page_id, length(html) AS n, lower(substring(url, 1, 8)) AS head, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host FROM pages")(
     lambda s, d: table(s, d, "pages").select("page_id", F.length("html").cast("long").alias("n"), F.lower(F.substring("url", 1, 8)).alias("head"), F.regexp_extract("url", "^[a-z]+://([^/]+)", 1).alias("host"))
