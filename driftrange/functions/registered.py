@@ -71,3 +71,17 @@ def register_views(store) -> None:
     """dr_manifest and dr_partition_table of a store as temporary views."""
     store.manifest.createOrReplaceTempView("dr_manifest")
     store.tables.createOrReplaceTempView("dr_partition_table")
+
+
+def register_scan(store) -> None:
+    """dr_range_scan(lo, hi): a SQL table function of a store's rows with keys from lo to hi. It reads through the store's data
+    source, whose tasks are the segments that the manifest leaves where the range is given by constants."""
+    from ..shipping import ship
+    from ..sources.store_source import register as register_source
+
+    spark = store.spark
+    ship(spark)
+    register_source(spark)
+    columns = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in store.schema)
+    spark.read.format("driftrange").options(path=store.path, key=store.key, columns=columns).load().createOrReplaceTempView("dr_store")
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION dr_range_scan(lo DOUBLE, hi DOUBLE) RETURNS TABLE ({columns}) RETURN SELECT * FROM dr_store WHERE `{store.key}` BETWEEN lo AND hi")

@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions import registered
 from ..operators import measures
 from ..operators.routing import pid_by_bounds
 from ..sources import workloads as w
@@ -46,6 +47,26 @@ def _even(s, d):
     return parts.groupBy("epoch").agg(F.sum("rows").alias("n"), F.count_if("bad").cast("int").alias("uneven"))
 
 
+@entry("range_scan_sql", f"WITH {w.PLASMA_SQL} SELECT event_id, epoch, energy FROM plasma WHERE energy BETWEEN 24 AND 26")
+def _scan(s, d):
+    registered.register_scan(store(s, d))
+    return s.sql("SELECT event_id, epoch, energy FROM dr_range_scan(24D, 26D)")
+
+
+@entry("sql_functions_of_keys", f"WITH {w.PLASMA_SQL} SELECT epoch, min(energy) AS least, max(energy) AS most, CAST(9 AS INTEGER) AS edges FROM plasma GROUP BY epoch")
+def _pivots(s, d):
+    """Pivots of each epoch's keys by the aggregate function: they begin and end with the epoch's keys."""
+    registered.register(s)
+    w.plasma(s, d).createOrReplaceTempView("dr_keys")
+    return s.sql("SELECT epoch, get(p, 0) AS least, element_at(p, -1) AS most, size(p) AS edges FROM (SELECT epoch, dr_pivots(energy, 8) AS p FROM dr_keys GROUP BY epoch)")
+
+
+@entry("zipf_function", "SELECT CAST(i AS INTEGER) AS i, TRUE AS in_range FROM range(0, 100) g(i)")
+def _zipf(s, d):
+    registered.register(s)
+    return s.sql("SELECT i, start BETWEEN 0 AND 99 AS in_range FROM dr_zipf(100, 0.99D, 5)")
+
+
 # ---- read amplification and selectivity of exact tables ------------------------------------------------------------
 
 _PROBES = (0.5, 1.0, 2.0, 18.0, 40.0)
@@ -79,6 +100,36 @@ def _selectivity(s, d):
     return shares.groupBy("epoch").agg(F.round(F.min("share"), 6).alias("least"), F.round(F.median("share"), 6).alias("middle"))
 
 
+# ---- fit of static tables to the other distributions -----------------------------------------------------------------
+
+_OTHERS = {
+    "blast": (lambda s, d: w.blast(s, d).select("epoch", "energy", "l_orderkey", "l_linenumber"), w.BLAST_SQL, ("l_orderkey", "l_linenumber")),
+    "flat": (lambda s, d: w.flat(s, d).withColumnRenamed("key", "energy"), "flat AS (SELECT o_orderkey, CAST(year(o_orderdate) - 1995 AS INTEGER) AS epoch, o_totalprice AS energy FROM orders)", ("o_orderkey",)),
+}
+
+
+def _fit_sql(name: str, which: str) -> str:
+    _, cte, ties = _OTHERS[name]
+    return f"""WITH {cte}, {c._exact_sql(name, ties=", ".join(ties))}, pids AS (SELECT epoch, (SELECT count(*) FROM tab WHERE tab.epoch = {which} AND i BETWEEN 1 AND {P - 1} AND bound <= energy) AS pid
+FROM {name} WHERE {which} IN (SELECT epoch FROM {name})), {c._spread_sql("pids")}"""
+
+
+def _fit(s, d, name: str, table: str) -> DataFrame:
+    """Spread of each epoch's loads by the exact table of that epoch, of the one before it, or of epoch 0."""
+    source, _, ties = _OTHERS[name]
+    rows = source(s, d)
+    bounds = c._bounds(rows, ties=ties)
+    if table == "previous":
+        bounds = bounds.withColumn("epoch", F.col("epoch") + 1)
+    if table == "first":
+        bounds = bounds.filter("epoch = 0").drop("epoch").join(F.broadcast(rows.select("epoch").distinct()), how="cross")  # a few epochs
+    return c._fit(rows, bounds)
+
+
+for _name in _OTHERS:
+    for _table, _which in (("current", "epoch"), ("previous", "epoch - 1"), ("first", "0")):
+        entry(f"fit_{_table}_epoch_{_name}", _fit_sql(_name, _which.replace("epoch", f"{_name}.epoch")))(lambda s, d, name=_name, table=_table: _fit(s, d, name, table))
+
 for _k in (128, 256, 512):
     entry(f"pivot_fidelity_{_k}", c._fidelity_sql(_k))(lambda s, d, k=_k: c._fidelity(s, d, k))
 
