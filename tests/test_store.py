@@ -68,3 +68,14 @@ def test_start_takes_up_and_late_rows_make_late_segments(spark, source, tmp_path
     assert counts[0] < counts[1] < counts[2]
     late = store.manifest.filter("epoch = 0").groupBy("round").agg(F.sum("n_rows").alias("n")).orderBy("round").collect()
     assert store.data.count() == source.count() + source.filter("epoch = 0").count() and len(late) > 1
+
+
+def test_a_scan_in_sql_reads_the_segments_of_its_range(spark, store, source):
+    from driftrange.functions.registered import register_scan
+
+    register_scan(store)
+    for lo, hi in ((20.0, 22.0), (5.0, 4.0)):
+        got = spark.sql(f"SELECT event_id, epoch, energy FROM dr_range_scan({lo}D, {hi}D)")
+        want = source.filter(F.col("energy").between(lo, hi)).select("event_id", "epoch", "energy")
+        assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
+    assert spark.sql("SELECT * FROM dr_range_scan(20D, 22D)").rdd.getNumPartitions() == query.overlapping(store, 20.0, 22.0).count() < store.manifest.count()
