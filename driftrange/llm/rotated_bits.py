@@ -1,14 +1,18 @@
-"""Approximate nearest neighbours with randomly rotated one-bit codes.
+"""Approximate nearest neighbours with randomly rotated codes.
 
-A vector less its block's mean, scaled to length one and rotated by a random orthogonal matrix, keeps one sign bit per
-dimension, with two correction scalars: its distance from the mean and the inner product of the code with what it
-stands for. A query is rotated likewise, rounded to 4-bit integers, and its inner products with all codes are bit counts
-over its four bit planes. The estimate's error is bounded by a multiple (``EPSILON``) of its deviation, so that only
-vectors whose lowest possible distance is within the kth distance found so far are reranked by the exact one.
+A vector less its block's mean, scaled to length one and rotated by a random orthogonal matrix, keeps ``BITS`` bits per
+dimension, its sign first, with two correction scalars: its distance from the mean and the inner product of the code with
+what it stands for. A query is rotated likewise; its inner products with all codes of a block are one matrix product. The
+estimate's error is bounded by a multiple (``EPSILON``) of its deviation, so that only vectors whose lowest possible
+distance is within the kth distance found so far are reranked by the exact one.
+
+With the sign alone the deviation is 0.09 of the lengths at 64 dimensions, which leaves a large share of all pairs to the rerank
+where vectors have no near neighbours; with four bits it is 0.012.
 """
 
 from __future__ import annotations
 
+import sys
 from functools import lru_cache
 
 import numpy as np
@@ -16,7 +20,10 @@ import numpy as np
 from . import vectors
 
 EPSILON = 2.5
-PLANES = 4
+BITS = 4
+#: Of sums in 4-byte floats, as a share of the lengths.
+_SLACK = 1e-5
+SCORE, DESCENDING, KEEP_ZERO = "double", False, False
 
 
 @lru_cache(maxsize=4)
@@ -25,73 +32,69 @@ def rotation(dim: int, seed: int = 7) -> np.ndarray:
     return q * np.sign(np.diag(r))
 
 
-def _bits(rows: np.ndarray) -> np.ndarray:
-    """0/1 rows as 64-bit words."""
-    padded = np.zeros((len(rows), -(-rows.shape[1] // 64) * 64), np.uint8)
-    padded[:, : rows.shape[1]] = rows
-    return np.packbits(padded, axis=1, bitorder="little").view(np.uint64)
+def _centred(codes: np.ndarray) -> np.ndarray:
+    """Codes as directions of length one."""
+    values = codes - (0.5 * (1 << BITS) - 0.5)
+    return values / np.linalg.norm(values, axis=1, keepdims=True)
 
 
-def encode(matrix: np.ndarray) -> bytes:
-    """mean | distances | inner products with the codes | codes."""
+def index(matrix: np.ndarray) -> bytes:
+    """mean | distances | inner products with the codes | codes, two to a byte."""
     mean = matrix.mean(axis=0)
     rest = matrix - mean
     norm = np.linalg.norm(rest, axis=1)
     unit = rest / np.where(norm > 0, norm, 1)[:, None] @ rotation(matrix.shape[1])
-    own = np.abs(unit).sum(axis=1) / np.sqrt(matrix.shape[1])
-    return mean.tobytes() + norm.tobytes() + np.where(own > 0, own, 1).tobytes() + _bits(unit > 0).tobytes()
+    step = np.abs(unit).max(axis=1, keepdims=True) / (1 << (BITS - 1))
+    codes = np.clip(np.floor(unit / np.where(step > 0, step, 1)) + (1 << (BITS - 1)), 0, (1 << BITS) - 1).astype(np.uint8)
+    own = (_centred(codes) * unit).sum(axis=1)
+    if codes.shape[1] % 2:
+        codes = np.concatenate([codes, np.zeros((len(codes), 1), np.uint8)], axis=1)
+    return mean.tobytes() + norm.tobytes() + np.where(own > 0, own, 1).tobytes() + (codes[:, ::2] | (codes[:, 1::2] << 4)).tobytes()
 
 
-def estimates(index: bytes, n: int, queries: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Estimated squared distances (queries, n) and their lower bounds, from the index alone."""
-    dim = queries.shape[1]
-    numbers = np.frombuffer(index[: 8 * (dim + 2 * n)])
+def data_side(index, n: int, dim: int):
+    """From the index alone: corrected codes, bounds of their errors and squared distances from the mean, to scale."""
+    numbers = np.frombuffer(index, count=dim + 2 * n)
     mean, norm, own = numbers[:dim], numbers[dim : dim + n], numbers[dim + n :]
-    codes = np.frombuffer(index[8 * (dim + 2 * n) :], np.uint64).reshape(n, -1)
-    rest = queries - mean
+    packed = np.frombuffer(index, np.uint8, offset=8 * (dim + 2 * n)).reshape(n, -1)
+    codes = np.stack([packed & 15, packed >> 4], axis=2).reshape(n, -1)[:, :dim]
+    scale = max(norm.max(), sys.float_info.min)
+    norm = norm / scale
+    error = np.sqrt(np.maximum(1 - own**2, 0)) / own * min(EPSILON / np.sqrt(max(dim - 1, 1)), 1)
+    side = np.concatenate([_centred(codes) * (norm / own)[:, None], (norm * error)[:, None], -(norm**2)[:, None] / 2], axis=1)
+    return side.astype(np.float32), (mean @ rotation(dim), scale)
+
+
+def prepare(queries: np.ndarray) -> np.ndarray:
+    return queries @ rotation(queries.shape[1])
+
+
+def query_side(header, turned: np.ndarray, part: slice):
+    """A pair's product is at least (length^2 - distance^2) / 2, to scale, where the error is within its bound."""
+    mean, scale = header
+    rest = turned[part] - mean
     length = np.linalg.norm(rest, axis=1)
-    turned = rest / np.where(length > 0, length, 1)[:, None] @ rotation(dim)
-    low = turned.min(axis=1, keepdims=True)
-    step = np.maximum(turned.max(axis=1, keepdims=True) - low, 1e-300) / ((1 << PLANES) - 1)
-    noise = np.random.default_rng(dim).random(turned.shape)
-    whole = np.clip(np.floor((turned - low) / step + noise), 0, (1 << PLANES) - 1).astype(np.uint8)
-    dots = np.zeros((len(queries), n))
-    for j in range(PLANES):
-        plane = _bits((whole >> j) & 1)
-        for w in range(codes.shape[1]):
-            dots += np.bitwise_count(codes[None, :, w] & plane[:, None, w]) * float(1 << j)
-    ones = np.bitwise_count(codes).sum(axis=1)
-    root = np.sqrt(dim)
-    inner = (2 * step * dots + 2 * low * ones[None, :] - step * whole.sum(axis=1, keepdims=True) - dim * low) / root / own
-    error = np.sqrt(np.maximum(1 - own**2, 0)) / own * EPSILON / np.sqrt(max(dim - 1, 1))
-    both = 2 * length[:, None] * norm
-    plain = norm**2 + length[:, None] ** 2
-    # rounding the query to 4 bits adds a little to the error
-    bound = np.minimum(inner + error + EPSILON * step / 2 / own, 1)
-    return plain - both * inner, plain - both * bound
-
-
-def visit(ids, matrix, index, query_ids, queries, _, k):
-    out_q, out_ids, out_scores = [], [], []
-    for low in range(0, len(queries), 64):
-        part = queries[low : low + 64]
-        guess, least = estimates(index, len(ids), part)
-        for j, q in enumerate(part):
-            other = ids != query_ids[low + j]
-            first = np.argpartition(np.where(other, guess[j], np.inf), min(2 * k, len(ids) - 1))[: 2 * k]
-            first = first[other[first]]
-            exact = np.sqrt(((matrix[first] - q) ** 2).sum(axis=1))
-            kth = np.sort(exact)[k - 1] if len(exact) >= k else np.inf
-            again = np.flatnonzero(other & (least[j] <= kth * kth * (1 + 1e-12)))
-            again = np.union1d(again, first)
-            exact = np.sqrt(((matrix[again] - q) ** 2).sum(axis=1))
-            best = vectors.best_of(ids[again], exact, k)
-            out_q.append(np.full(len(best), low + j))
-            out_ids.append(ids[again[best]])
-            out_scores.append(exact[best])
-    return np.concatenate(out_q), np.concatenate(out_ids), np.concatenate(out_scores)
+    larger = np.maximum(length, scale)
+    asked = np.concatenate([rest / larger[:, None], (length / larger)[:, None], (scale / larger)[:, None]], axis=1).astype(np.float32)
+
+    def limits(kth: np.ndarray) -> np.ndarray:
+        return (length / scale * (length / larger) - kth / scale * (kth / larger)) / 2 - _SLACK * (1 + length / larger * length / scale)
+
+    return asked, limits
+
+
+def exact(queries: np.ndarray, found: np.ndarray) -> np.ndarray:
+    return np.sqrt(((found - queries) ** 2).sum(axis=1))
+
+
+def scores(badness: np.ndarray) -> np.ndarray:
+    return badness
+
+
+def apart(matrix: np.ndarray, prepared: np.ndarray) -> bool:
+    return False
 
 
 def nearest(rows, modulus: int = 100, k: int = 10, id_column: str = "vec_id", column: str = "embedding"):
     """Each query's k nearest found, by Euclidean distance of the original vectors. Zero vectors take no part."""
-    return vectors.search(rows, modulus, k, encode, lambda m: b"", visit, False, "double", False, id_column, column)
+    return vectors.search(rows, modulus, k, sys.modules[__name__], id_column, column)

@@ -1,8 +1,9 @@
 """Exact top-k search with a vector-approximation file.
 
-Every dimension of a block is cut into 16 cells, and a vector is kept as packed 4-bit cell numbers. A query scans the
-cells first: the cell edges bound each inner product from both sides. Exact vectors are then read in the order of their
-bounds, some at a time, until no bound left can reach the kth best score, which makes the result exact.
+Every dimension of a block is cut into 256 cells of one width, and a vector is kept as its cell numbers, a byte each, and its
+distance from the centre of its cells. Inner products with the centres are one matrix product for a block; that distance times
+the query's length bounds by how much the inner product itself can be larger. Exact vectors are read only where the bound
+reaches the kth best score found so far, which makes the result exact.
 
 Sums of whole numbers below 2^53 are exact in double. Where a block's components are so large that sums may pass that, the
 block is scanned in Python's integers, without bounds; a score beyond 64 bits raises an OverflowError.
@@ -10,12 +11,14 @@ block is scanned in Python's integers, without bounds; a score beyond 64 bits ra
 
 from __future__ import annotations
 
+import sys
+
 import numpy as np
 
 from . import vectors
 
-CELLS = 16
-_READ = 64
+CELLS = 256
+SCORE, DESCENDING, KEEP_ZERO = "long", True, True
 
 
 def whole(matrix: np.ndarray) -> np.ndarray:
@@ -23,54 +26,59 @@ def whole(matrix: np.ndarray) -> np.ndarray:
     return np.floor(matrix * 256.0)
 
 
-def approximate(matrix: np.ndarray) -> bytes:
-    """lowest | highest value of each cell and dimension | packed cells of the whole-number vectors."""
+def _centres(cells: np.ndarray, low: np.ndarray, width: np.ndarray) -> np.ndarray:
+    return low + (cells + 0.5) * width
+
+
+def index(matrix: np.ndarray) -> bytes:
+    """lowest value | width of a cell in each dimension | distances from the centres | cells of the whole-number vectors."""
     values = whole(matrix)
-    low, high = values.min(axis=0), values.max(axis=0)
-    cells = np.minimum((values - low) * CELLS // (high - low + 1), CELLS - 1).astype(np.uint8)
-    edges = np.full((2, CELLS, matrix.shape[1]), 0.0)
-    for c in range(CELLS):
-        inside = cells == c
-        edges[0, c] = np.where(inside, values, np.inf).min(axis=0)
-        edges[1, c] = np.where(inside, values, -np.inf).max(axis=0)
-    edges[~np.isfinite(edges)] = 0
-    if cells.shape[1] % 2:
-        cells = np.concatenate([cells, np.zeros((len(cells), 1), np.uint8)], axis=1)
-    return edges.tobytes() + (cells[:, ::2] | (cells[:, 1::2] << 4)).tobytes()
-
-
-def bounds(index: bytes, n: int, queries: np.ndarray) -> np.ndarray:
-    """Highest possible inner products (queries, n), from the approximation alone."""
-    dim = queries.shape[1]
-    edges = np.frombuffer(index[: 16 * CELLS * dim]).reshape(2, CELLS, dim)
-    packed = np.frombuffer(index[16 * CELLS * dim :], np.uint8).reshape(n, -1)
-    cells = np.stack([packed & 15, packed >> 4], axis=2).reshape(n, -1)[:, :dim]
-    low, high = edges[0][cells, np.arange(dim)], edges[1][cells, np.arange(dim)]
-    return np.maximum(queries, 0) @ high.T + np.minimum(queries, 0) @ low.T
+    low = values.min(axis=0)
+    width = (values.max(axis=0) - low) / CELLS
+    cells = np.clip((values - low) // np.where(width > 0, width, 1), 0, CELLS - 1).astype(np.uint8)
+    away = np.linalg.norm(values - _centres(cells, low, width), axis=1)
+    return low.tobytes() + width.tobytes() + away.tobytes() + cells.tobytes()
+
+
+def data_side(index, n: int, dim: int):
+    """From the approximation alone: centres and distances from them, to scale."""
+    numbers = np.frombuffer(index, count=2 * dim + n)
+    low, width, away = numbers[:dim], numbers[dim : 2 * dim], numbers[2 * dim :]
+    centres = _centres(np.frombuffer(index, np.uint8, offset=8 * len(numbers)).reshape(n, dim), low, width)
+    scale = max((np.linalg.norm(centres, axis=1) + away).max(), 1.0)
+    return (np.concatenate([centres, away[:, None]], axis=1) / scale).astype(np.float32), scale
+
+
+def prepare(queries: np.ndarray):
+    """Directions with a one for the distance | lengths | the largest component."""
+    values = whole(queries)
+    length = np.maximum(np.linalg.norm(values, axis=1), 1.0)
+    asked = np.concatenate([values / length[:, None], np.ones((len(values), 1))], axis=1).astype(np.float32)
+    return asked, length, np.abs(values).max(initial=0.0)
+
+
+def query_side(scale: float, prepared, part: slice):
+    """A pair's product is at least its score, to scale, less what sums in 4-byte floats may lose."""
+    asked, length = prepared[0][part], prepared[1][part]
+    slack = (asked.shape[1] + 8) * 2.0**-23
+    return asked, lambda kth: -kth / length / scale - slack
+
+
+def exact(queries: np.ndarray, found: np.ndarray) -> np.ndarray:
+    return -(whole(found) * whole(queries)).sum(axis=1)
+
+
+def scores(badness: np.ndarray) -> np.ndarray:
+    return (-badness).astype(np.int64)
+
+
+def apart(matrix: np.ndarray, prepared) -> bool:
+    return not np.abs(whole(matrix.astype(float))).max(initial=0.0) * prepared[2] * matrix.shape[1] < 2.0**53
 
 
 def visit(ids, matrix, index, query_ids, queries, _, k):
-    out_q, out_ids, out_scores = [], [], []
-    queries = whole(queries)
-    largest = np.abs(whole(matrix)).max(initial=0.0) * np.abs(queries).max(initial=0.0) * matrix.shape[1]
-    if not largest < 2.0**53:
-        return _in_integers(ids, matrix, query_ids, queries, k)
-    most = bounds(index, len(ids), queries)
-    for j, q in enumerate(queries):
-        order = np.argsort(-most[j], kind="stable")
-        order = order[ids[order] != query_ids[j]]
-        found, scores, at = np.zeros(0, np.int64), np.zeros(0), 0
-        while at < len(order) and (len(found) < k or most[j][order[at]] >= scores[-1]):
-            part = order[at : at + _READ]
-            at += _READ
-            exact = whole(matrix[part]) @ q
-            found, scores = np.concatenate([found, ids[part]]), np.concatenate([scores, exact])
-            best = vectors.best_of(found, -scores, k)
-            found, scores = found[best], scores[best]
-        out_q.append(np.full(len(found), j))
-        out_ids.append(found)
-        out_scores.append(scores)
-    return np.concatenate(out_q), np.concatenate(out_ids), np.concatenate(out_scores).astype(np.int64)
+    """(query numbers, ids, scores) of a block whose sums may pass 2^53."""
+    return _in_integers(ids, matrix.astype(float), query_ids, whole(queries), k)
 
 
 def _in_integers(ids, matrix, query_ids, queries, k):
@@ -86,4 +94,4 @@ def _in_integers(ids, matrix, query_ids, queries, k):
 
 def top(rows, modulus: int = 50, k: int = 5, id_column: str = "vec_id", column: str = "embedding"):
     """Each query's k highest inner products of whole-number vectors, exactly."""
-    return vectors.search(rows, modulus, k, approximate, lambda m: b"", visit, True, "long", True, id_column, column)
+    return vectors.search(rows, modulus, k, sys.modules[__name__], id_column, column)
