@@ -3,8 +3,8 @@
 Data blocks carry their index beside the exact vectors. A data block is dealt to one column of the grid and sent to all of
 its rows, a block of queries to one row and sent to all columns, so that every pair meets in one cell. A cell's rows are
 sorted: its queries come first and are held, its data blocks are then read one by one. The grid's rows are as few as keep a
-cell's queries under ``QUERY_BYTES``, and its columns at most as many as make the copies of the queries and the cells' results as
-large as the data (``grid``). A cell returns each query's best few as arrays, which are merged for each block of queries.
+cell's queries under ``QUERY_BYTES``, and its columns at most as many as make the copies of the queries and the cells' results half
+as large as the data (``grid``). A cell returns each query's best few as arrays, which are merged for each block of queries.
 Neither the queries nor the data is broadcast or gathered, and no step depends on an estimate of their size.
 
 In a cell, the index turns into a matrix product that no pair among the best falls short of by more than its error bound
@@ -26,7 +26,7 @@ BLOCK_ROWS, QUERY_ROWS = 2048, 512
 BLOCK_BYTES = 4 << 20
 #: Of queries in a cell, as doubles; a cell holds some twice as much. Of data in a column at least.
 QUERY_BYTES, COLUMN_BYTES = 64 << 20, 256 << 10
-_EXACT_BYTES = 1 << 20
+_EXACT_BYTES, _WAITING = 1 << 20, 1 << 18
 _TILE = 512  # queries to a matrix product, whose result is to stay in a core's cache
 _BLOCK = "dim int, number long, place long, ids binary, data binary, extra binary"
 _FOUND = "number long, ids binary, at binary, found binary, scores binary"
@@ -95,7 +95,7 @@ def blocks(rows, index, keep_zero: bool, size: int = BLOCK_ROWS):
 def grid(data: int, queries: int, results: int, width: int) -> tuple[int, int]:
     """Columns and rows of the grid for so many bytes."""
     rows = max(1, -(-queries // QUERY_BYTES))
-    return max(1, min(width, data // COLUMN_BYTES, data // max(1, queries + results))), rows
+    return max(1, min(width, data // COLUMN_BYTES, data // max(1, 2 * (queries + results)))), rows
 
 
 class _Cell:
@@ -107,7 +107,7 @@ class _Cell:
         self.ids, self.queries = np.concatenate(self.own), np.concatenate([x[2] for x in held]).astype(float)
         self.ready = method.prepare(self.queries)
         self.best, self.found = np.full((len(self.ids), k), np.nan), np.zeros((len(self.ids), k), np.int64)
-        self.beyond = []
+        self.beyond, self.waiting, self.many = [], [], 0
 
     def meet(self, ids: np.ndarray, matrix: np.ndarray, index) -> None:
         if self.method.apart(matrix, self.ready):
@@ -140,6 +140,10 @@ class _Cell:
             other = ids[x] != self.ids[q + low]
             if other.any():
                 self._take(q[other] + low, x[other], ids, matrix, worst[q[other]])
+            if self.many > 4 * len(self.ids) + _WAITING:
+                self._settle()
+        if self.many > 4 * len(self.ids):
+            self._settle()
 
     def _first(self, sums: np.ndarray, ids: np.ndarray, matrix: np.ndarray, worst: np.ndarray, low: int):
         """For queries that have not k yet, the nearest by the index among some rows: where they are. Sets ``worst``."""
@@ -161,12 +165,21 @@ class _Cell:
 
     def _take(self, q: np.ndarray, x: np.ndarray, ids: np.ndarray, matrix: np.ndarray, worst: np.ndarray) -> None:
         bad = self._exact(q, x, matrix)
-        near = ~(bad > worst)
-        q, x, bad = q[near], x[near], bad[near]
+        found = ids[x]
+        near = ~(bad > worst) & ~((bad == self.best[q, -1]) & (found > self.found[q, -1]))
+        self.waiting.append((q[near], bad[near], found[near]))
+        self.many += int(near.sum())
+
+    def _settle(self) -> None:
+        """Merge what waits into the best: rarely, since that sorts the best again, and limits change little between."""
+        if not self.waiting:
+            return
+        q, bad, ids = (np.concatenate(c) for c in zip(*self.waiting, strict=True))
+        self.waiting, self.many = [], 0
         touched = np.unique(q)
         all_q = np.concatenate([np.repeat(touched, self.k), q])
         all_bad = np.concatenate([self.best[touched].reshape(-1), bad])
-        all_ids = np.concatenate([self.found[touched].reshape(-1), ids[x]])
+        all_ids = np.concatenate([self.found[touched].reshape(-1), ids])
         order = np.lexsort((all_ids, all_bad, all_q))  # places not filled yet are not numbers, which come last
         all_q = all_q[order]
         rank = np.arange(len(order)) - np.searchsorted(all_q, all_q)
@@ -176,6 +189,7 @@ class _Cell:
 
     def results(self):
         """(number, query ids, places, ids, scores) for each block of queries."""
+        self._settle()
         low = 0
         for number, own in zip(self.numbers, self.own, strict=True):
             part = slice(low, low + len(own))
