@@ -66,7 +66,10 @@ def data_side(index, n: int, dim: int):
 
 
 def prepare(queries: np.ndarray) -> np.ndarray:
-    return queries @ rotation(queries.shape[1])
+    turned = np.empty(queries.shape)
+    for part in vectors.pieces(len(queries)):
+        turned[part] = queries[part].astype(float) @ rotation(queries.shape[1])
+    return turned
 
 
 def query_side(header, turned: np.ndarray, part: slice):

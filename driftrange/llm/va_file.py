@@ -50,16 +50,20 @@ def data_side(index, n: int, dim: int):
 
 
 def prepare(queries: np.ndarray):
-    """Directions with a one for the distance | lengths | the largest component."""
-    values = whole(queries)
-    length = np.maximum(np.linalg.norm(values, axis=1), 1.0)
-    asked = np.concatenate([values / length[:, None], np.ones((len(values), 1))], axis=1).astype(np.float32)
-    return asked, length, np.abs(values).max(initial=0.0)
+    """Queries as stored | lengths | the largest component."""
+    length, most = np.empty(len(queries)), 0.0
+    for part in vectors.pieces(len(queries)):
+        values = whole(queries[part].astype(float))
+        length[part] = np.maximum(np.linalg.norm(values, axis=1), 1.0)
+        most = max(most, np.abs(values).max())
+    return queries, length, most
 
 
 def query_side(scale: float, prepared, part: slice):
-    """A pair's product is at least its score, to scale, less what sums in 4-byte floats may lose."""
-    asked, length = prepared[0][part], prepared[1][part]
+    """Directions with a one for the distance. A pair's product is at least its score, to scale, less what sums in 4-byte floats may lose."""
+    queries, length = prepared[0][part], prepared[1][part]
+    asked = np.ones((len(queries), queries.shape[1] + 1), np.float32)
+    asked[:, :-1] = whole(queries.astype(float)) / length[:, None]
     slack = (asked.shape[1] + 8) * 2.0**-23
     return asked, lambda kth: -kth / length / scale - slack
 

@@ -4,7 +4,8 @@ Data blocks carry their index beside the exact vectors. A data block is dealt to
 its rows, a block of queries to one row and sent to all columns, so that every pair meets in one cell. A cell's rows are
 sorted: its queries come first and are held, its data blocks are then read one by one. The grid's rows are as few as keep a
 cell's queries under ``QUERY_BYTES``, and its columns at most as many as make the copies of the queries and the cells' results half
-as large as the data (``grid``). A cell returns each query's best few as arrays, which are merged for each block of queries.
+as large as the data (``grid``). A cell returns each query's best few as arrays, which are staged in the shared folder and merged for
+each block of queries.
 Neither the queries nor the data is broadcast or gathered, and no step depends on an estimate of their size.
 
 In a cell, the index turns into a matrix product that no pair among the best falls short of by more than its error bound
@@ -17,16 +18,21 @@ answered once, for its least vector; extra columns are left out.
 
 from __future__ import annotations
 
+from contextlib import contextmanager
+
 import numpy as np
 import pyarrow as pa
 
-from .shared import shuffle_width
+from .shared import shuffle_width, staged
 
 BLOCK_ROWS, QUERY_ROWS = 2048, 512
 BLOCK_BYTES = 4 << 20
-#: Of queries in a cell, as doubles; a cell holds some twice as much. Of data in a column at least.
-QUERY_BYTES, COLUMN_BYTES = 64 << 20, 256 << 10
-_EXACT_BYTES, _WAITING = 1 << 20, 1 << 18
+#: Of queries in a cell, as doubles; it holds them as they are stored, beside what ``prepare`` makes of them. Of data in a column
+#: at least.
+QUERY_BYTES, COLUMN_BYTES = 128 << 20, 256 << 10
+_EXACT_BYTES, _WAITING, _SETTLED = 1 << 20, 1 << 18, 1 << 14
+#: Of an Arrow batch: the JVM and a worker hold several copies of one, besides the JVM's sort.
+_BATCH_BYTES = 4 << 20
 _TILE = 512  # queries to a matrix product, whose result is to stay in a core's cache
 _BLOCK = "dim int, number long, place long, ids binary, data binary, extra binary"
 _FOUND = "number long, ids binary, at binary, found binary, scores binary"
@@ -98,13 +104,32 @@ def grid(data: int, queries: int, results: int, width: int) -> tuple[int, int]:
     return max(1, min(width, data // COLUMN_BYTES, data // max(1, 2 * (queries + results)))), rows
 
 
+def pieces(n: int, size: int = QUERY_ROWS):
+    """Slices of so many rows, so that what is made of them on the way stays small."""
+    return (slice(low, min(low + size, n)) for low in range(0, n, size))
+
+
+@contextmanager
+def small_batches(spark):
+    """Spark reads this limit when a query runs: what runs meanwhile gets batches of ``_BATCH_BYTES``, or less if the session says so."""
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    before = spark.conf.get(key)
+    if spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(before) > _BATCH_BYTES:
+        spark.conf.set(key, str(_BATCH_BYTES))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 class _Cell:
-    """The queries of a cell and their best so far. ``best`` holds badness: distances, or inner products less than zero."""
+    """The queries of a cell, taken out of ``held``, and their best so far. ``best`` holds badness: distances, or inner products less than zero."""
 
     def __init__(self, method, dim: int, k: int, held: list):
         self.method, self.dim, self.k = method, dim, k
         self.numbers, self.own = [x[0] for x in held], [x[1] for x in held]
-        self.ids, self.queries = np.concatenate(self.own), np.concatenate([x[2] for x in held]).astype(float)
+        self.ids, self.queries = np.concatenate(self.own), np.concatenate([x[2] for x in held])
+        held.clear()
         self.ready = method.prepare(self.queries)
         self.best, self.found = np.full((len(self.ids), k), np.nan), np.zeros((len(self.ids), k), np.int64)
         self.beyond, self.waiting, self.many = [], [], 0
@@ -112,7 +137,7 @@ class _Cell:
     def meet(self, ids: np.ndarray, matrix: np.ndarray, index) -> None:
         if self.method.apart(matrix, self.ready):
             for low in range(0, len(self.ids), QUERY_ROWS):
-                q, found, scores = self.method.visit(ids, matrix, index, self.ids[low : low + QUERY_ROWS], self.queries[low : low + QUERY_ROWS], b"", self.k)
+                q, found, scores = self.method.visit(ids, matrix, index, self.ids[low : low + QUERY_ROWS], self.queries[low : low + QUERY_ROWS].astype(float), b"", self.k)
                 self.beyond.append((q + low, found, scores))
             return
         side, header = self.method.data_side(index, len(ids), self.dim)
@@ -160,7 +185,7 @@ class _Cell:
 
     def _exact(self, q: np.ndarray, x: np.ndarray, matrix: np.ndarray) -> np.ndarray:
         step = max(1, _EXACT_BYTES // (8 * self.dim))
-        parts = [self.method.exact(self.queries[q[i : i + step]], matrix[x[i : i + step]].astype(float)) for i in range(0, len(q), step)]
+        parts = [self.method.exact(self.queries[q[i : i + step]].astype(float), matrix[x[i : i + step]].astype(float)) for i in range(0, len(q), step)]
         return np.concatenate(parts) if parts else np.zeros(0)
 
     def _take(self, q: np.ndarray, x: np.ndarray, ids: np.ndarray, matrix: np.ndarray, worst: np.ndarray) -> None:
@@ -176,6 +201,14 @@ class _Cell:
             return
         q, bad, ids = (np.concatenate(c) for c in zip(*self.waiting, strict=True))
         self.waiting, self.many = [], 0
+        order = np.argsort(q, kind="stable")
+        q, bad, ids = q[order], bad[order], ids[order]
+        for part in pieces(len(self.ids), _SETTLED):
+            own = slice(*np.searchsorted(q, (part.start, part.stop)))
+            if own.stop > own.start:
+                self._merge(q[own], bad[own], ids[own])
+
+    def _merge(self, q: np.ndarray, bad: np.ndarray, ids: np.ndarray) -> None:
         touched = np.unique(q)
         all_q = np.concatenate([np.repeat(touched, self.k), q])
         all_bad = np.concatenate([self.best[touched].reshape(-1), bad])
@@ -208,7 +241,7 @@ def search(rows, modulus: int, k: int, method, id_column: str = "vec_id", column
     """query_id, rank, vec_id, score for queries whose id is divisible by ``modulus``.
 
     ``method`` (a module) has ``index(matrix)`` -> bytes; ``data_side(index, n, dim)`` -> (float matrix, header);
-    ``prepare(queries)``; ``query_side(header, prepared, slice)`` -> (float matrix, kth badness -> limits of the products);
+    ``prepare(queries as stored)``; ``query_side(header, prepared, slice)`` -> (float matrix, kth badness -> limits of the products);
     ``exact(queries, vectors)`` -> badness of each pair; ``scores(badness)``; ``apart(vectors, prepared)``, whether a block is to
     be visited by ``visit`` instead; ``SCORE``, ``DESCENDING`` and ``KEEP_ZERO``.
     """
@@ -254,7 +287,7 @@ def search(rows, modulus: int, k: int, method, id_column: str = "vec_id", column
                     held.append((number, ids.copy(), matrix.copy()))
                 elif held or cell:
                     if cell is None:
-                        cell, held = _Cell(method, dim, k, held), []
+                        cell = _Cell(method, dim, k, held)
                     cell.meet(ids, matrix, batch.column(6)[i].as_buffer())
         yield from told()
 
@@ -273,4 +306,6 @@ def search(rows, modulus: int, k: int, method, id_column: str = "vec_id", column
         return pa.table({"query_id": own[at[kept]], "rank": pa.array(rank[kept] + 1, pa.int32()), "vec_id": ids[kept], "score": scores[kept]})
 
     cells = data.unionByName(queries).repartitionById(across * down, F.col("cell")).sortWithinPartitions("cell", "dim", "kind", "number")
-    return cells.mapInArrow(meet, _FOUND).groupBy("number").applyInArrow(merge, f"query_id long, rank int, vec_id long, score {kind}")
+    with small_batches(rows.sparkSession):
+        found = staged(cells.mapInArrow(meet, _FOUND), "found")
+    return found.groupBy("number").applyInArrow(merge, f"query_id long, rank int, vec_id long, score {kind}")
