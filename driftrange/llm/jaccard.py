@@ -182,12 +182,14 @@ def exact_links(flat: np.ndarray, begins: np.ndarray, chunk: np.ndarray | None,
 
 def _per_text(batches, each):
     """Slices of about 2 MB of text: ``each(doc_ids, texts)`` -> record batch."""
-    from .bpe import slices
+    from .bpe import release, slices
 
+    release()
     for batch in batches:
         column = batch.column(batch.schema.get_field_index("text"))
         for low, high in slices(column):
             yield each(batch.slice(low, high - low), tk.Texts(column.slice(low, high - low)))
+    tk.trim()
 
 
 def _dealt(rows, key: str, parts):

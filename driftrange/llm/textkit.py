@@ -18,14 +18,41 @@ BLOCK_BYTES = 16 << 20
 
 
 def _return_memory() -> None:
-    """Large arrays come from the system and go back to it, so that an idle Python worker keeps little."""
+    """Large arrays, Arrow's too, come from the system and go back to it, so that an idle Python worker keeps little."""
     try:
         ctypes.CDLL(None).mallopt(-3, 4 << 20)  # glibc's M_MMAP_THRESHOLD
+        pa.set_memory_pool(pa.system_memory_pool())
     except (AttributeError, OSError):
         pass  # another C library: its own habits hold
 
 
 _return_memory()
+
+
+def trim() -> None:
+    """Give back what is free between small arrays, which no threshold returns."""
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):
+        pass
+
+
+def tidy(function, *tables: pa.Table) -> pa.Table:
+    """``function`` of a group, after which the worker keeps no memory that it does not use."""
+    try:
+        return function(*tables)
+    finally:
+        trim()
+
+
+def tidied(batches):
+    """The same for the batches of a scan."""
+    try:
+        yield from batches
+    finally:
+        trim()
+
+
 _SLICE = 1 << 20
 _WHITE = np.zeros(256, bool)
 _WHITE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True

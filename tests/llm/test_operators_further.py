@@ -5,6 +5,7 @@ import json
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 from driftrange.llm import bpe, jaccard, line_dedup, lm, packing, quality, rotated_bits, substring, va_file
@@ -199,3 +200,39 @@ def test_very_long_texts(spark):
     for x in packing.pack_documents(docs).collect():
         packed[x.doc_id] += x.length
     assert packed == {i: n + 1 for i, n in tokens.items()}
+
+
+def test_substring_blocks_need_little_more_than_their_texts():
+    import tracemalloc
+
+    r = random.Random(4)
+    texts = [" ".join(f"w{r.randrange(900)}" for _ in range(2000)) for _ in range(200)]
+    block = substring.Block(pa.array(texts), 35, False)
+    removed = np.zeros(len(block.starts), bool)
+    removed[::200] = True
+    tracemalloc.start()
+    data, begins = block.joined(removed)
+    _, peak = tracemalloc.get_traced_memory()
+    tracemalloc.stop()
+    want = [" ".join(w for i, w in enumerate(t.split()) if i % 200) for t in texts]
+    assert [data[a:z].tobytes().decode() for a, z in zip(begins[:-1], begins[1:], strict=True)] == want
+    assert peak < 10 * len(block.texts.data)  # places are held a word, not a byte
+    assert pa.default_memory_pool().backend_name == "system"
+
+
+def test_a_group_leaves_no_free_memory_in_its_worker():
+    import re
+
+    def anonymous():
+        with open("/proc/self/smaps_rollup") as f:
+            return int(re.search(r"\nAnonymous:\s+(\d+)", f.read()).group(1)) / 1024
+
+    def function(table):
+        held = [np.ones(1 << 15) for _ in range(400)]  # 100 MB in arrays too small for the threshold
+        keep.append(held[-1])
+        return table
+
+    keep: list = []
+    before = anonymous()
+    table = pa.table({"a": [1]})
+    assert tk.tidy(function, table) is table and anonymous() - before < 50
