@@ -14,6 +14,7 @@ from driftrange.operators.routing import ranked, route, shuffle_to_owner
 from driftrange.sources import workloads as w
 
 SF = "/root/testdata/sf0.001"
+COALESCE = "spark.sql.adaptive.coalescePartitions.enabled"
 
 
 def test_route_edges(spark):
@@ -31,6 +32,23 @@ def test_ranked_matches_sort(spark):
         assert [(r.k, r.id) for r in own] == sorted((r.k, r.id) for r in own)
 
 
+def test_ranked_keeps_wide_rows_and_null_groups(spark):
+    """Wide rows and their narrow counters are sampled and dealt apart; neither may be lost or ranked by the other's ranges."""
+    rows = spark.range(20_000).select(F.when(F.col("id") % 3 > 0, F.col("id") % 3).alias("g"), F.when(F.col("id") % 7 > 0, F.pmod(F.xxhash64("id"), F.lit(50))).alias("k"), "id", F.repeat(F.sha2(F.col("id").cast("string"), 256), F.lit(4)).alias("pad"))
+    spark.conf.set(COALESCE, "false")  # as large tables are: more than one range is left
+    try:
+        got = [(r.g, r.k, r.id, r.r) for r in ranked(rows, ["g"], ["k", "id"], "r").select("g", "k", "id", "r", F.length("pad").alias("n")).collect()]
+        wide = ranked(rows.filter("g is not null"), ["g"], ["k", "id"], "r").filter("length(pad) = 256").groupBy("g").agg(F.count("*").alias("n"), F.max("r").alias("r"), F.count_distinct("r").alias("d")).collect()
+    finally:
+        spark.conf.unset(COALESCE)
+    assert sum(r.n for r in wide) == 13_333 and all(r.n == r.r == r.d for r in wide)
+    assert len(got) == 20_000
+    for g in (None, 1, 2):
+        own = sorted((x for x in got if x[0] == g), key=lambda x: x[3])
+        assert [x[3] for x in own] == list(range(1, len(own) + 1))
+        assert own == sorted(own, key=lambda x: (-1 if x[1] is None else x[1], x[2]))
+
+
 @pytest.mark.parametrize("policy,lag,subs", [("separate", 9, 1), ("mix", 9, 1), ("drain", 0, 4)])
 def test_store_loses_nothing(spark, tmp_path, policy, lag, subs):
     options = Options(partitions=8, pivots=64, oob_capacity=16, bootstrap_rows=20, stray_policy=policy, subpartitions=subs, inflight_lag=lag)
