@@ -32,6 +32,7 @@ def one_mode(spark, tmp_path_factory):
     "name",
     [
         "write_amp_by_layout",
+        "pruning_by_layout",
     ],
 )
 def test_no_segment_overlaps(spark, one_mode, name):
