@@ -47,6 +47,8 @@ class StoreReader(DataSourceReader):
     def read(self, partition):
         import pyarrow.parquet as pq
 
+        if partition is None:  # what Spark passes where no segment overlaps
+            return
         fs, path = _filesystem(partition.path)
         names = [f.name for f in self.schema.fields]
         with fs.open_input_file(path) as file:
