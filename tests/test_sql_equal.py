@@ -34,6 +34,7 @@ def one_mode(spark, tmp_path_factory):
         "write_amp_by_layout",
         "pruning_by_layout",
         "range_scan_sql",
+        "store_data_source",
     ],
 )
 def test_no_segment_overlaps(spark, one_mode, name):
