@@ -40,3 +40,21 @@ def one_mode(spark, tmp_path_factory):
 def test_no_segment_overlaps(spark, one_mode, name):
     got = __spark_entry__.queries()[name](spark, one_mode).collect()
     assert got[0][0] if name.endswith("by_layout") else got == []
+
+
+@pytest.mark.parametrize(
+    "name",
+    [
+        "batch_range_queries_nested",
+    ],
+)
+def test_ranks_of_several_ranges(spark, name):
+    """Either no ranges of the two scans are merged, or rows enough that those of the wide scan are merged unlike those of the narrow one."""
+    small = name.startswith(("grid", "interval"))
+    shuffles = "spark.sql.shuffle.partitions"
+    key, value, before = (COALESCE, "false", "true") if small else (shuffles, "8", spark.conf.get(shuffles))
+    spark.conf.set(key, value)
+    try:
+        assert equal(spark, name, SF if small else "/root/testdata/sf0.1")
+    finally:
+        spark.conf.set(key, before)
