@@ -58,3 +58,15 @@ def test_ranks_of_several_ranges(spark, name):
         assert equal(spark, name, SF if small else "/root/testdata/sf0.1")
     finally:
         spark.conf.set(key, before)
+
+
+@pytest.mark.parametrize(
+    "name",
+    [
+        "global_histogram",
+        "local_histogram_by_rank",
+    ],
+)
+def test_keys_past_the_bins_and_ties(spark, name):
+    """At sf0.1 keys pass 512, and the least value occurs more than once in a type."""
+    assert equal(spark, name, "/root/testdata/sf0.1")
