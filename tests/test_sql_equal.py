@@ -48,6 +48,7 @@ def test_no_segment_overlaps(spark, one_mode, name):
         "batch_range_queries_nested",
         "grid_13_per_epoch_12_pivots",
         "grid_2_per_epoch_12_pivots",
+        "grid_6_per_epoch_12_pivots",
     ],
 )
 def test_ranks_of_several_ranges(spark, name):
