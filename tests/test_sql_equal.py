@@ -49,6 +49,7 @@ def test_no_segment_overlaps(spark, one_mode, name):
         "grid_13_per_epoch_12_pivots",
         "grid_2_per_epoch_12_pivots",
         "grid_6_per_epoch_12_pivots",
+        "interval_2_per_epoch",
     ],
 )
 def test_ranks_of_several_ranges(spark, name):
