@@ -51,6 +51,7 @@ def test_no_segment_overlaps(spark, one_mode, name):
         "grid_6_per_epoch_12_pivots",
         "interval_2_per_epoch",
         "interval_trigger_rounds_2",
+        "interval_trigger_rounds_6",
     ],
 )
 def test_ranks_of_several_ranges(spark, name):
