@@ -52,6 +52,7 @@ def test_no_segment_overlaps(spark, one_mode, name):
         "interval_2_per_epoch",
         "interval_trigger_rounds_2",
         "interval_trigger_rounds_6",
+        "manifest_gapfree_tables",
     ],
 )
 def test_ranks_of_several_ranges(spark, name):
