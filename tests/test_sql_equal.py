@@ -72,6 +72,7 @@ def test_ranks_of_several_ranges(spark, name):
     [
         "global_histogram",
         "local_histogram_by_rank",
+        "op_agg_distinct",
     ],
 )
 def test_keys_past_the_bins_and_ties(spark, name):
