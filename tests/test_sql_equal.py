@@ -73,6 +73,7 @@ def test_ranks_of_several_ranges(spark, name):
     [
         "global_histogram",
         "local_histogram_by_rank",
+        "pivots_with_oob",
         "pivot_union_resampled",
         "op_agg_distinct",
     ],
