@@ -54,6 +54,7 @@ def test_no_segment_overlaps(spark, one_mode, name):
         "interval_trigger_rounds_6",
         "manifest_gapfree_tables",
         "op_over_layout",
+        "point_query_key",
     ],
 )
 def test_ranks_of_several_ranges(spark, name):
