@@ -82,3 +82,22 @@ def test_ranks_of_several_ranges(spark, name):
 def test_keys_past_the_bins_and_ties(spark, name):
     """At sf0.1 keys pass 512, and the least value occurs more than once in a type."""
     assert equal(spark, name, "/root/testdata/sf0.1")
+
+
+_FAR = "SELECT * REPLACE (CASE event_id WHEN 500 THEN 2e10 WHEN 501 THEN -3e9 ELSE value END AS value) FROM events"
+
+
+@pytest.mark.parametrize(
+    "name,select",
+    [
+        ("pivots_with_oob", _FAR),
+    ],
+    ids=["oob-far"],
+)
+def test_odd_events(spark, tmp_path, name, select):
+    """Keys too far apart for a table of all bins between them."""
+    sql = duckdb.connect()
+    for table in ("events", "lineitem", "orders"):
+        sql.execute(f"CREATE VIEW {table} AS FROM '{SF}/{table}.parquet'")
+        sql.execute(f"COPY ({select if table == 'events' else f'FROM {table} LIMIT 0'}) TO '{tmp_path}/{table}.parquet'")
+    assert equal(spark, name, str(tmp_path))
