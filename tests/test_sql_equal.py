@@ -84,6 +84,7 @@ def test_keys_past_the_bins_and_ties(spark, name):
     assert equal(spark, name, "/root/testdata/sf0.1")
 
 
+_NO_ROWS = "FROM events LIMIT 0"
 _FAR = "SELECT * REPLACE (CASE event_id WHEN 500 THEN 2e10 WHEN 501 THEN -3e9 ELSE value END AS value) FROM events"
 
 
@@ -91,11 +92,13 @@ _FAR = "SELECT * REPLACE (CASE event_id WHEN 500 THEN 2e10 WHEN 501 THEN -3e9 EL
     "name,select",
     [
         ("pivots_with_oob", _FAR),
+        ("pivot_union_resampled", _FAR),
+        ("pivot_union_resampled", _NO_ROWS),
     ],
-    ids=["oob-far"],
+    ids=["oob-far", "resampled-far", "resampled-no-rows"],
 )
 def test_odd_events(spark, tmp_path, name, select):
-    """Keys too far apart for a table of all bins between them."""
+    """No rows, and keys too far apart for a table of all bins between them."""
     sql = duckdb.connect()
     for table in ("events", "lineitem", "orders"):
         sql.execute(f"CREATE VIEW {table} AS FROM '{SF}/{table}.parquet'")
