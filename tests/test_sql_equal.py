@@ -86,6 +86,7 @@ def test_keys_past_the_bins_and_ties(spark, name):
 
 _NO_ROWS = "FROM events LIMIT 0"
 _FAR = "SELECT * REPLACE (CASE event_id WHEN 500 THEN 2e10 WHEN 501 THEN -3e9 ELSE value END AS value) FROM events"
+_NO_NUMBER = "SELECT * REPLACE (CASE WHEN event_id % 50 = 7 THEN 'nan' ELSE value END AS value) FROM events"
 
 
 @pytest.mark.parametrize(
@@ -94,11 +95,13 @@ _FAR = "SELECT * REPLACE (CASE event_id WHEN 500 THEN 2e10 WHEN 501 THEN -3e9 EL
         ("pivots_with_oob", _FAR),
         ("pivot_union_resampled", _FAR),
         ("pivot_union_resampled", _NO_ROWS),
+        ("point_query_key", _NO_ROWS),
+        ("point_query_key", _NO_NUMBER),
     ],
-    ids=["oob-far", "resampled-far", "resampled-no-rows"],
+    ids=["oob-far", "resampled-far", "resampled-no-rows", "point-no-rows", "point-no-number"],
 )
 def test_odd_events(spark, tmp_path, name, select):
-    """No rows, and keys too far apart for a table of all bins between them."""
+    """No rows, keys too far apart for a table of all bins between them, and keys that are no numbers."""
     sql = duckdb.connect()
     for table in ("events", "lineitem", "orders"):
         sql.execute(f"CREATE VIEW {table} AS FROM '{SF}/{table}.parquet'")
