@@ -35,13 +35,19 @@ class StoreReader(DataSourceReader):
         fs, root = _filesystem(self.options["path"])
         numbers = [int(x.path.rsplit("at=", 1)[1].split("/")[0]) for x in fs.get_file_info(_selector(f"{root}/snapshots")) if x.path.endswith("/_SUCCESS")]
         snapshot = ds.dataset(f"{root}/snapshots/at={max(numbers)}", filesystem=fs).to_table().to_pylist()[0]
+        # a key that is no number is greater than all others, and then the segment's greatest; null keys meet no bound
+        wanted = pc.field("kind") == "segment"
+        if self.lo > float("-inf"):
+            wanted &= (pc.field("max_key") >= self.lo) | pc.is_nan(pc.field("max_key"))
+        if self.hi < float("inf"):
+            wanted &= pc.field("min_key") <= self.hi
         segments, retired = [], set()
         for log in snapshot["logs"]:
             fs, root = _filesystem(log)
             rows = ds.dataset(root, filesystem=fs).to_table(columns=["kind", "path", *(["min_key", "max_key"] if not log.endswith("/retired") else [])])
             retired |= set(rows.filter(pc.field("kind") == "retired").column("path").to_pylist())
             if not log.endswith("/retired"):
-                segments += rows.filter((pc.field("kind") == "segment") & (pc.field("min_key") <= self.hi) & (pc.field("max_key") >= self.lo)).column("path").to_pylist()
+                segments += rows.filter(wanted).column("path").to_pylist()
         return [_Files(p) for p in sorted(set(segments) - retired)]
 
     def read(self, partition):

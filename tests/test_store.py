@@ -79,3 +79,17 @@ def test_a_scan_in_sql_reads_the_segments_of_its_range(spark, store, source):
         want = source.filter(F.col("energy").between(lo, hi)).select("event_id", "epoch", "energy")
         assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect()))
     assert spark.sql("SELECT * FROM dr_range_scan(20D, 22D)").rdd.getNumPartitions() == query.overlapping(store, 20.0, 22.0).count() < store.manifest.count()
+
+
+def test_the_data_source_reads_keys_that_are_null_or_no_number(spark, source, tmp_path):
+    from driftrange.sources.store_source import register
+
+    key = F.when(F.col("event_id") % 10 == 4, F.lit(float("nan"))).when(F.col("event_id") % 10 != 3, F.col("energy"))
+    rows = source.filter("epoch < 2").withColumn("energy", key)
+    # one partition: its segments hold such keys beside all others
+    store = ingest.ingest(w.in_rounds(rows, 2, 3, 20), "energy", str(tmp_path), Options(partitions=1, pivots=16, oob_capacity=8))[0]
+    register(spark)
+    got = spark.read.format("driftrange").options(path=store.path, key="energy", columns="event_id bigint, energy double").load()
+    for where in ("true", "energy between 0.5 and 1.5", "energy >= 0.5", "energy <= 1.5", "energy is null", "energy = double('NaN')"):
+        want = [r.event_id for r in rows.filter(where).select("event_id").collect()]
+        assert want and sorted(r.event_id for r in got.filter(where).select("event_id").collect()) == sorted(want), where
